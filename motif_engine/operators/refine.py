@@ -80,9 +80,11 @@ def has_matching(masks: list[tuple[int, int, int]], ways: dict[int, int]) -> boo
 
 
 def _level(g: GraphCollection, p: Pattern, near: DataFrame, cand: DataFrame, recheck: DataFrame | None, method: str) -> DataFrame:
-    """(v, mask, new): the candidates that are rechecked, with their masks before and after."""
+    """(v, mask, new, checked): masks before and after; candidates that are not rechecked keep theirs."""
     keys = g.keys
-    wanted = cand if recheck is None else cand.join(recheck, [*keys, "v"], "left_semi")
+    wanted = cand.withColumn("checked", F.lit(True))
+    if recheck is not None:
+        wanted = cand.join(recheck.withColumn("checked", F.lit(True)), [*keys, "v"], "left").withColumn("checked", F.coalesce("checked", F.lit(False)))
     seen = near.join(cand.select(*keys, F.col("v").alias("dst"), F.col("mask").alias("m")), [*keys, "dst"])
     if recheck is not None:
         seen = seen.join(recheck.withColumnRenamed("v", "src"), [*keys, "src"], "left_semi")
@@ -107,7 +109,7 @@ def _level(g: GraphCollection, p: Pattern, near: DataFrame, cand: DataFrame, rec
             if k == i:
                 ok = ok & (F.coalesce(c, F.lit(0)) >= len(s))
         new = new + F.when(ok, bit).otherwise(F.lit(0).cast("long"))
-    return rows.select(*keys, "v", "mask", new.alias("new"))
+    return rows.select(*keys, "v", "mask", F.when(F.col("checked"), new).otherwise(F.col("mask")).alias("new"), "checked")
 
 
 def _matching_udf(ways: dict[int, int]):
@@ -127,23 +129,19 @@ def joint(g: GraphCollection, p: Pattern, cand: DataFrame, levels: int | None =
     ``trace`` receives (level, rechecked, removed pairs). Only counts reach the driver.
     """
     near = g.adjacency()
-    recheck, level = None, 0
-    cand = checkpointed(cand)
+    level = 0
+    recheck = None
     while levels is None or level < levels:
         level += 1
         out = checkpointed(_level(g, p, near, cand, recheck, method))
         gone = F.bit_count(F.col("mask")) - F.bit_count(F.col("new"))
-        row = out.agg(F.count(F.lit(1)), F.coalesce(F.sum(gone), F.lit(0))).first()
+        row = out.agg(F.count_if("checked"), F.coalesce(F.sum(gone), F.lit(0))).first()
         if trace is not None:
             trace.append((level, int(row[0]), int(row[1])))
         if not row[1]:
             break
-        kept = out.select(*g.keys, "v", F.col("new").alias("mask")).where("mask <> 0")
-        if recheck is not None:
-            kept = kept.unionByName(cand.join(out, [*g.keys, "v"], "left_anti").select(*g.keys, "v", "mask"))
-        changed = out.where("mask <> new").select(*g.keys, "v")
-        recheck = near.join(changed.withColumnRenamed("v", "dst"), [*g.keys, "dst"], "left_semi").select(*g.keys, F.col("src").alias("v")).distinct() if incremental else None
-        if recheck is not None:
-            recheck = checkpointed(recheck)
-        cand = checkpointed(kept)
+        cand = out.select(*g.keys, "v", F.col("new").alias("mask")).where("mask <> 0")
+        if incremental:
+            changed = out.where("mask <> new").select(*g.keys, F.col("v").alias("dst"))
+            recheck = near.join(changed, [*g.keys, "dst"], "left_semi").select(*g.keys, F.col("src").alias("v")).distinct()
     return cand

@@ -12,6 +12,7 @@ from ..plans import orders
 from ..plans.patterns import MatchOptions, Pattern
 from ..plans.predicates import conjunction, to_column
 from ..sources.model import GraphCollection
+from ..sources.storage import checkpointed
 from . import refine, retrieve, search, sqlbaseline
 
 
@@ -96,15 +97,22 @@ def connected_first(p: Pattern, order: list[str]) -> list[str]:
     return out
 
 
+def restricted(g: GraphCollection, cand: DataFrame) -> GraphCollection:
+    """The graph's edges between candidates, stored: what joint reduction and search read has the size of the query's part of the graph."""
+    ends = lambda c: cand.select(*g.keys, F.col("v").alias(c))
+    edges = g.edges.join(ends("src"), [*g.keys, "src"], "left_semi").join(ends("dst"), [*g.keys, "dst"], "left_semi")
+    return GraphCollection(g.nodes, checkpointed(edges), g.graphs, g.directed, g.single_label, g.stored)
+
+
 def candidates(g: GraphCollection, p: Pattern, plan: str = "optimized", radius: int = 1, levels: int | str | None = "k", incremental: bool = True) -> DataFrame:
     if plan == "baseline":
         return retrieve.by_attributes(g, p)
-    cand = retrieve.by_profiles(g, p, radius)
+    cand = checkpointed(retrieve.by_profiles(g, p, radius))
     if plan == "profiles":
         return cand
     if plan == "subgraphs":
-        return retrieve.by_subgraphs(g, p, radius, cand)
-    return refine.joint(g, p, cand, len(p.nodes) if levels == "k" else levels, incremental) if p.edges else cand
+        return checkpointed(retrieve.by_subgraphs(restricted(g, cand), p, radius, cand))
+    return refine.joint(restricted(g, cand), p, cand, len(p.nodes) if levels == "k" else levels, incremental) if p.edges else cand
 
 
 def select(
@@ -128,6 +136,8 @@ def select(
         if sizes and not min(sizes.values()):
             cand = cand.where("false")  # a pattern node without candidates: no answer
         used = find_order(g, p, sizes, order, gamma)
+        if plan != "baseline":
+            g = restricted(g, cand)
         rows = search.left_deep(g, p, cand, used, options.injective)
     rows = search.finish(g, p, rows, options)
     if not exhaustive:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -13,17 +14,20 @@ _own_dir: str | None = None
 
 
 def checkpointed(df: DataFrame) -> DataFrame:
-    """Writes ``df`` to the reliable checkpoint folder and reads it from there. The session's folder is used; in local mode one is made if unset."""
+    """Writes ``df`` as Parquet below ``spark.checkpoint.dir`` and reads it from there: one job, and a lineage that ends at shared files.
+
+    In local mode a folder is made if that setting is unset.
+    """
     global _own_dir
-    context = df.sparkSession.sparkContext
-    if context._jsc.sc().getCheckpointDir().isEmpty():
-        at = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        if not at:
-            if not context.master.startswith("local"):
-                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-            at = _own_dir = _own_dir or tempfile.mkdtemp(prefix="graph-checkpoints-")
-        context.setCheckpointDir(at)
-    return df.checkpoint()
+    spark = df.sparkSession
+    at = spark.conf.get("spark.checkpoint.dir", None)
+    if not at:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        at = _own_dir = _own_dir or "file://" + tempfile.mkdtemp(prefix="graph-checkpoints-")
+    path = f"{at.rstrip('/')}/graph-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def read_edges(spark: SparkSession, path: str, fmt: str = "csv", schema: str = "src long, dst long") -> DataFrame:
