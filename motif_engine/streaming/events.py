@@ -9,8 +9,10 @@ from pyspark.sql import functions as F
 
 
 def stream(spark: SparkSession, path: str, schema) -> DataFrame:
-    """Parquet files as a stream; ``path`` may be a folder or a pattern of files."""
-    return spark.readStream.schema(schema).parquet(path)
+    """Parquet files as a stream; ``path`` may be a folder or a pattern of files. Event times get the type that watermarks need."""
+    rows = spark.readStream.schema(schema).parquet(path)
+    local = [f.name for f in schema.fields if f.dataType.typeName() == "timestamp_ntz"]
+    return rows.withColumns({c: F.col(c).cast("timestamp") for c in local}) if local else rows
 
 
 def tumbling_counts(events: DataFrame, size: str = "1 day", late: str = "1 hour") -> DataFrame:
