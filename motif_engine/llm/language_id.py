@@ -84,6 +84,8 @@ class PpmModel:
     @classmethod
     def train(cls, samples: dict[str, list[bytes]], order: int = ORDER) -> PpmModel:
         model = cls(sorted(samples), order)
+        if not samples:
+            return model
         keys = []
         for language in model.languages:
             texts = samples[language]
