@@ -27,28 +27,58 @@ def encode(g: GraphCollection) -> dict[str, DataFrame]:
 
 
 def rule_sql(p: Pattern, prefix: str = "") -> str:
-    """The rule's body as one conjunctive query: a relation for each node, edge and attribute that the pattern mentions."""
+    """The rule's body as one conjunctive query: a relation for each node, edge and attribute that the pattern mentions.
+
+    Atoms stand in an order where each shares a node with those before, wherever the pattern allows that: the graph's
+    name alone joins any two nodes of a graph, so an optimiser that keeps the written order would build their product.
+    """
     froms = [f"{prefix}fact_graph AS g"]
     where: list[str] = []
-    for i, u in enumerate(p.nodes):
-        froms.append(f"JOIN {prefix}fact_node AS n{i} ON n{i}.g = g.g")
-    for k, (_, a, b) in enumerate(p.edges):
-        froms.append(f"JOIN {prefix}fact_edge AS e{k} ON e{k}.g = g.g AND e{k}.a = n{p.nodes.index(a)}.n AND e{k}.b = n{p.nodes.index(b)}.n")
     count = 0
-    for u, tests in p.node_where.items():
-        for t in [c for e in tests for c in conjuncts(e)]:
+
+    def place(u: str) -> None:
+        """The node's atom and those of its attributes, right after what first binds it."""
+        nonlocal count
+        n = f"n{p.nodes.index(u)}"
+        bound = [f"e{k}.{'a' if a == u else 'b'}" for k, (_, a, b) in enumerate(p.edges) if k in used and u in (a, b)]
+        froms.append(f"JOIN {prefix}fact_node AS {n} ON {n}.g = g.g" + "".join(f" AND {n}.n = {x}" for x in bound))
+        for t in [c for e in p.node_where.get(u, []) for c in conjuncts(e)]:
             if not (isinstance(t, Op) and isinstance(t.left, Name) and isinstance(t.right, Lit)):
                 raise ValueError("rules take comparisons of an attribute with a constant")
             value = f"'{t.right.value}'" if isinstance(t.right.value, str) else f"{t.right.value}"
             given = f"a{count}.value" if isinstance(t.right.value, str) else f"TRY_CAST(a{count}.value AS DOUBLE)"
-            froms.append(f"JOIN {prefix}fact_attr AS a{count} ON a{count}.owner = n{p.nodes.index(u)}.n AND a{count}.name = '{t.left.parts[-1]}'")
-            where.append(f"{given} {'=' if t.op == '==' else t.op} {value}")
+            froms.append(f"JOIN {prefix}fact_attr AS a{count} ON a{count}.owner = {n}.n AND a{count}.name = '{t.left.parts[-1]}' AND {given} {'=' if t.op == '==' else t.op} {value}")
             count += 1
+        placed.append(u)
+
+    placed: list[str] = []
+    used: set[int] = set()
+    while len(placed) < len(p.nodes):
+        near = [k for k, (_, a, b) in enumerate(p.edges) if k not in used and (a in placed or b in placed)]
+        if not near:
+            place(next(u for u in p.nodes if u not in placed))
+            continue
+        # An edge between placed nodes only narrows, so it goes first.
+        k = min(near, key=lambda k: (not {p.edges[k][1], p.edges[k][2]} <= set(placed), k))
+        _edge(p, prefix, k, placed, froms)
+        used.add(k)
+        for u in p.edges[k][1:]:
+            if u not in placed:
+                place(u)
+    for k in range(len(p.edges)):
+        if k not in used:
+            _edge(p, prefix, k, placed, froms)
     where += [f"n{i}.n <> n{j}.n" for i in range(len(p.nodes)) for j in range(i + 1, len(p.nodes))]
     columns = ", ".join(f"n{i}.n AS {u}" for i, u in enumerate(p.nodes))
     return f"SELECT DISTINCT {columns} FROM {' '.join(froms)}" + (f" WHERE {' AND '.join(where)}" if where else "")
 
 
+def _edge(p: Pattern, prefix: str, k: int, placed: list[str], froms: list[str]) -> None:
+    _, a, b = p.edges[k]
+    ends = [f"e{k}.{c} = n{p.nodes.index(u)}.n" for c, u in (("a", a), ("b", b)) if u in placed]
+    froms.append(f"JOIN {prefix}fact_edge AS e{k} ON e{k}.g = g.g AND {' AND '.join(ends)}")
+
+
 def run(g: GraphCollection, p: Pattern) -> DataFrame:
     spark = g.nodes.sparkSession
     for name, df in encode(g).items():
