@@ -89,6 +89,22 @@ def test_near_dedup(docs, empty):
     assert near_dedup.near_duplicates(empty).count() == 0
 
 
+def test_near_dedup_equals_brute_force_where_repeats_differ(spark):
+    rows, rng = [], random.Random(11)
+    for i in range(16):
+        body = [f"b{i}x{j}" for j in range(140)]
+        passage = [f"p{i}x{j}" for j in range(60)]
+        other = body[:]
+        for j in rng.sample(range(5, 135), i % 8):
+            other[j] = f"new{i}x{j}"
+        rows += [(2 * i, " ".join(body + passage + passage[:4])), (2 * i + 1, " ".join(other + passage * 100 + passage[:4]))]
+    sets = {i: {tuple(t.split()[j : j + 5]) for j in range(len(t.split()) - 4)} for i, t in rows}
+    alike = {(a, b) for a in sets for b in sets if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
+    assert 4 < len(alike) < 16
+    got = {r.doc_id: r for r in near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert {i: r.class_id for i, r in got.items()} == {i: i - 1 if (i - 1, i) in alike else i for i in sets}
+
+
 def test_probability_of_agreement_is_the_weighted_similarity():
     rng = np.random.default_rng(1)
     elements = rng.integers(1, 2**62, 300).astype(np.uint64)
