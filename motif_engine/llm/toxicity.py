@@ -8,7 +8,8 @@ look surer than they are. At scoring time each filter's share in each table row
 response is a sum of looked-up numbers.
 
 Thresholds are calibrated by language, told by function words of the text alone: each language's best
-threshold is moved to a score of 0.7.
+threshold is moved to a score of 0.7. Only the classifier is fitted on a bounded sample, rich in toxic rows;
+thresholds come from every usable labelled row, at the real share of the labels.
 """
 
 from __future__ import annotations
@@ -21,9 +22,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import id_bucket, unit_hash
+from .common import id_bucket, store, unit_hash
 
 CUT = 0.7
+STEPS, FAR = 256, 60  # thresholds are found to 1/256 of a unit of log odds, within +-60
 ROWS, DIMENSIONS, WIDTHS, FILTERS, HEAD = 1 << 16, 12, (1, 2, 3), 8, 5
 STRIP = ".,;:!?\"'()|[]*-"
 
@@ -97,10 +99,6 @@ class ConvolutionalClassifier:
                 column += width * FILTERS
         return float(pooled @ self.weights + self.constant)
 
-    def score(self, odds: float, group: int) -> float:
-        x = odds - self.shift[group] + np.log(CUT / (1 - CUT))
-        return float(1 / (1 + np.exp(-np.clip(x, -60, 60))))
-
 
 class _Adam:
     def __init__(self, value: np.ndarray, rate: float):
@@ -113,8 +111,11 @@ class _Adam:
         self.value[rows] -= self.rate * self.m[rows] / (1 - 0.9**self.t) / (np.sqrt(self.v[rows] / (1 - 0.99**self.t)) + 1e-6)
 
 
-def fit(texts: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray, groups: np.ndarray, epochs: int = 6, seed: int = 7) -> ConvolutionalClassifier:
-    """Trains on (first rows, second rows) of each text. Without both labels the score is a constant near the prior."""
+def fit(texts: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray, epochs: int = 6, seed: int = 7) -> tuple[ConvolutionalClassifier, np.ndarray | None]:
+    """Trains on (first rows, second rows) of each text; the model, and the texts its words' log odds came from.
+
+    Without both labels the score is a constant near the prior, and there are no thresholds to find (None).
+    """
     rng = np.random.default_rng(seed)
     table = rng.normal(0, 0.05, (ROWS, DIMENSIONS))
     filters = [rng.normal(0, 0.1, (w, DIMENSIONS, FILTERS)) for w in WIDTHS]
@@ -126,7 +127,7 @@ def fit(texts: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray, groups: np.nd
         model.constant = float(np.log((y.sum() + 0.5) / (len(y) - y.sum() + 0.5)))
         model.weights[:] = 0
         model.prepare()
-        return model
+        return model, None
     half = len(order) * 3 // 5
     seen = np.zeros((2, ROWS))
     total = np.zeros(2)
@@ -188,30 +189,30 @@ def fit(texts: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray, groups: np.nd
                 rows_adam.step(grad, rows)
     model.constant = float(constant[0])
     model.prepare()
-    # Thresholds: the best F1 over the part that words' log odds did not come from; few positives fall back to all languages.
-    values = np.array([model.log_odds(*texts[i]) for i in rest])
-    overall = _best_cut(values, y[rest])
-    for g in range(len(GROUPS)):
-        own = groups[rest] == g
-        model.shift[g] = _best_cut(values[own], y[rest][own]) if (y[rest][own] == 1).sum() >= 10 else overall
-    return model
+    return model, order[:half]
 
 
-def _best_cut(values: np.ndarray, y: np.ndarray) -> float:
+def _best_cut(values: np.ndarray, toxic: np.ndarray, clean: np.ndarray) -> float:
+    """The cut of the best F1 over different ``values`` that hold so much weight of both labels."""
     order = np.argsort(-values, kind="stable")
-    v, hits = values[order], np.cumsum(y[order] == 1)
-    f1 = 2 * hits / (np.arange(1, len(v) + 1) + max(1, hits[-1]))
+    v, hits, taken = values[order], np.cumsum(toxic[order]), np.cumsum((toxic + clean)[order])
+    f1 = 2 * hits / (taken + max(1e-9, hits[-1]))
     k = int(np.argmax(f1))
     below = v[k + 1] if k + 1 < len(v) else v[k] - 1
     return float((v[k] + below) / 2)
 
 
-def train(documents: DataFrame, labels: DataFrame, most_rows: int = 6_000, most_bytes: int = 30_000) -> ConvolutionalClassifier:
+def usable_labels(labels: DataFrame) -> DataFrame:
+    """(doc_id, y): rows whose crc32(doc_id as text) mod 3 is 1 are held out; null labels teach nothing."""
+    return labels.select("doc_id", F.col("toxic").cast("int").alias("y")).where((id_bucket("doc_id", 3) != 1) & F.col("y").isin(0, 1))
+
+
+def fit_sample(documents: DataFrame, labels: DataFrame, most_rows: int = 6_000, most_bytes: int = 30_000) -> tuple[ConvolutionalClassifier, list | None]:
     """Fits on at most about ``most_rows`` labelled rows of at most ``most_bytes`` each, half of them toxic if there are as many.
 
-    Rows whose crc32(doc_id as text) mod 3 is 1 are held out; null labels teach nothing.
+    Also the ids of the rows that words' log odds came from, which thresholds must not be found on.
     """
-    usable = labels.select("doc_id", F.col("toxic").cast("int").alias("y")).where((id_bucket("doc_id", 3) != 1) & F.col("y").isin(0, 1))
+    usable = usable_labels(labels)
     counts = {r[0]: r[1] for r in usable.groupBy("y").count().collect()}
     toxic = min(counts.get(1, 0), most_rows // 2)
     share = F.when(F.col("y") == 1, F.lit(min(1.0, toxic / max(1, counts.get(1, 0))))).otherwise(F.lit(min(1.0, (most_rows - toxic) / max(1, counts.get(0, 0)))))
@@ -219,38 +220,87 @@ def train(documents: DataFrame, labels: DataFrame, most_rows: int = 6_000, most_
     got = (
         documents.select("doc_id", "text").where(F.octet_length("text") <= most_bytes).join(F.broadcast(chosen), "doc_id").select("doc_id", "y", "text").collect()
     )
-    rows, texts, groups = WordRows(), [], []
+    rows = WordRows()
     got.sort(key=lambda r: (r.doc_id, r.y, r.text))
-    for r in got:
-        words = words_of(r.text)
-        texts.append(rows(words))
-        groups.append(group_of(words))
-    return fit(texts, np.array([r.y for r in got], int), np.array(groups, int))
+    model, used = fit([rows(words_of(r.text)) for r in got], np.array([r.y for r in got], int))
+    return model, None if used is None else [got[i].doc_id for i in used]
 
 
-def score(documents: DataFrame, model: ConvolutionalClassifier) -> DataFrame:
-    """doc_id, score, predicted, text_language of every row and whole text; a null text scores as an empty one."""
+def calibrate(model: ConvolutionalClassifier, odds: DataFrame, labels: DataFrame, used: list | None) -> None:
+    """Thresholds of the best F1 by language over all usable labelled rows but the ``used`` ones; few positives fall back to all languages.
+
+    What is left of a label stands for all of it, so that both weigh by their real shares. Counts by steps of
+    the log odds are what reaches the driver; their number has a fixed bound.
+    """
+    if used is None:
+        return
+    spark, kind = odds.sparkSession, odds.schema["doc_id"].dataType.simpleString()
+    rows = odds.select("doc_id", F.floor(F.greatest(F.lit(-FAR), F.least(F.lit(FAR), F.col("odds"))) * STEPS).cast("int").alias("step"), "language")
+    rows = rows.join(usable_labels(labels), "doc_id").join(F.broadcast(spark.createDataFrame([(i,) for i in set(used)], f"doc_id {kind}").withColumn("was", F.lit(1))), "doc_id", "left")
+    got = rows.groupBy("language", "step").agg(*[F.sum(c.cast("long")).alias(n) for n, c in _tallies()]).collect()
+    n = {name: np.array([r[name] for r in got], float) for name, _ in _tallies()}
+    step, language = np.array([r.step for r in got]), np.array([r.language for r in got])
+    weigh = {y: n[y].sum() / max(1.0, n[f"{y}_left"].sum()) for y in ("toxic", "clean")}
+
+    def cut(own: np.ndarray) -> float:
+        values, at = np.unique(step[own], return_inverse=True)
+        toxic, clean = (np.bincount(at, n[f"{y}_left"][own] * weigh[y], len(values)) for y in ("toxic", "clean"))
+        some = toxic + clean > 0
+        return _best_cut((values[some] + 0.5) / STEPS, toxic[some], clean[some])
+
+    if not n["toxic_left"].sum():
+        return
+    overall = cut(np.ones(len(got), bool))
+    for g, name in enumerate(GROUPS):
+        own = language == name
+        model.shift[g] = cut(own) if n["toxic_left"][own].sum() >= 10 else overall
+
+
+def _tallies():
+    toxic, left = F.col("y") == 1, F.col("was").isNull()
+    return [("toxic", toxic), ("clean", ~toxic), ("toxic_left", toxic & left), ("clean_left", ~toxic & left)]
+
+
+def train(documents: DataFrame, labels: DataFrame, most_rows: int = 6_000, most_bytes: int = 30_000) -> ConvolutionalClassifier:
+    """A model fitted on a sample, with thresholds found on all usable labelled rows."""
+    model, used = fit_sample(documents, labels, most_rows, most_bytes)
+    calibrate(model, log_odds(documents, model), labels, used)
+    return model
+
+
+def log_odds(documents: DataFrame, model: ConvolutionalClassifier) -> DataFrame:
+    """doc_id, odds, language of every row and whole text; a null text counts as an empty one."""
     rows = documents.select("doc_id", "text")
 
     def run(batches):
         find = WordRows()
         for batch in batches:
-            scores, languages = [], []
+            odds, languages = [], []
             for text in batch.column(1):
                 words = words_of(text.as_py())
-                group = group_of(words)
-                scores.append(model.score(model.log_odds(*find(words)), group))
-                languages.append(GROUPS[group])
-            value = np.array(scores, np.float64)
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(value), pa.array((value >= CUT).astype(np.int32)), pa.array(languages, pa.string())],
-                names=["doc_id", "score", "predicted", "text_language"],
-            )
+                odds.append(model.log_odds(*find(words)))
+                languages.append(GROUPS[group_of(words)])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(odds, pa.float64()), pa.array(languages, pa.string())], names=["doc_id", "odds", "language"])
+
+    return rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, odds double, language string")
 
-    return rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, score double, predicted int, text_language string")
+
+def scored(odds: DataFrame, model: ConvolutionalClassifier) -> DataFrame:
+    """doc_id, score, predicted, text_language from log odds and the thresholds of the model."""
+    shift = F.element_at(F.create_map(*[F.lit(x) for g, name in enumerate(GROUPS) for x in (name, float(model.shift[g]))]), F.col("language"))
+    x = F.greatest(F.lit(-60.0), F.least(F.lit(60.0), F.col("odds") - shift + F.lit(float(np.log(CUT / (1 - CUT))))))
+    rows = odds.select("doc_id", (1 / (1 + F.exp(-x))).alias("score"), F.col("language").alias("text_language"))
+    return rows.select("doc_id", "score", (F.col("score") >= CUT).cast("int").alias("predicted"), "text_language")
+
+
+def score(documents: DataFrame, model: ConvolutionalClassifier) -> DataFrame:
+    """doc_id, score, predicted, text_language of every row and whole text; a null text scores as an empty one."""
+    return scored(log_odds(documents, model), model)
 
 
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
-    documents = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    model = train(documents, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    return score(documents, model).withColumn("held_out", id_bucket("doc_id", 3) == 1)
+    documents, labels = spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet")
+    model, used = fit_sample(documents, labels)
+    odds = store(log_odds(documents, model), "toxic-odds")
+    calibrate(model, odds, labels, used)
+    return scored(odds, model).withColumn("held_out", id_bucket("doc_id", 3) == 1)

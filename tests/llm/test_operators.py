@@ -160,6 +160,22 @@ def test_quality_and_toxicity_edges(spark, docs, empty):
     assert toxicity.score(empty, toxicity.train(empty, labels)).count() == 0
 
 
+def test_toxicity_thresholds_keep_the_real_share(spark):
+    """One mark is common in toxic texts and not rare in others; at the real share of 4 % it does not pay to flag it alone."""
+    rng, rows, labels = random.Random(4), [], []
+    for i in range(6000):
+        toxic = int(rng.random() < 0.04)
+        words = [rng.choice(WORDS) for _ in range(12)]
+        words += ["vile"] * (rng.random() < (0.9 if toxic else 0.3)) + ["awful"] * (rng.random() < (0.5 if toxic else 0.002))
+        rows.append((i, " ".join(words)))
+        labels.append((i, toxic))
+    docs, given = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, toxic int")
+    flagged = {r.doc_id for r in toxicity.score(docs, toxicity.train(docs, given, most_rows=300)).where("predicted = 1").collect()}
+    clean = [i for i, toxic in labels if not toxic]
+    assert len(flagged & set(clean)) < 0.04 * len(clean)
+    assert sum(toxic for i, toxic in labels if i in flagged) > 0.3 * sum(toxic for _, toxic in labels)
+
+
 def test_neighbours_reach_brute_force(spark):
     rng = np.random.default_rng(2)
     x = rng.normal(size=(600, 16))
