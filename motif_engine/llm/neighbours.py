@@ -4,7 +4,9 @@ Centroids are fitted on a bounded sample by k-means with a size penalty, so that
 vector is posted to its nearest centroid and, near a boundary, to others hardly farther away, skipping a
 centroid that lies closer to one already chosen than to the vector. Centroids are kept in memory as a
 neighbour graph, walked best-first from a few entry points. A query opens the lists whose distance is
-within a ratio of the best one's. Every vector is posted; only centroids come from the sample.
+within a ratio of the best one's, but never fewer than a least number, and more until these hold enough
+vectors. A query that is still short of neighbours goes through every list. Every vector is posted; only
+centroids come from the sample.
 
 All vectors are scaled to length one, so that the squared distance is 2 - 2 * cosine. Reported scores are cosines
 of the original vectors in double precision.
@@ -22,6 +24,7 @@ from pyspark.sql import functions as F
 from .common import store, unit_hash
 
 K = 5
+LEAST = 16
 
 
 @dataclass
@@ -36,6 +39,8 @@ class CentroidGraph:
         np.fill_diagonal(alike, -np.inf)
         degree = max(1, min(degree, len(centroids) - 1))
         near = np.argsort(-alike, 1, kind="stable")[:, :degree]
+        # A ring besides, so that groups of centroids far from all others can be walked to.
+        near = np.column_stack([near, np.roll(np.arange(len(centroids)), 1), np.roll(np.arange(len(centroids)), -1)])
         return cls(centroids, near, np.linspace(0, len(centroids) - 1, min(entries, len(centroids))).astype(int))
 
     def search(self, query: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -51,7 +56,7 @@ class CentroidGraph:
             d, i = heapq.heappop(heap)
             if len(best) >= width and d > -best[0][0]:
                 break
-            fresh = [j for j in self.near[i].tolist() if j not in seen]
+            fresh = [j for j in dict.fromkeys(self.near[i].tolist()) if j not in seen]
             if not fresh:
                 continue
             seen.update(fresh)
@@ -93,12 +98,14 @@ def usable(embeddings: DataFrame) -> DataFrame:
 
 
 def fit(vectors: DataFrame, most_sample: int = 20_000, list_size: int = 120, most_lists: int = 4_096) -> CentroidGraph | None:
-    n = vectors.count()
-    if not n:
+    """Centroids of the vectors of the most frequent length; of equally frequent ones the least."""
+    lengths = vectors.groupBy(F.size("v").alias("size")).count().orderBy(F.desc("count"), "size").limit(1).collect()
+    if not lengths:
         return None
+    size, n = lengths[0]
+    vectors = vectors.where(F.size("v") == size)
     rows = vectors.where(unit_hash("vec_id") < min(1.0, most_sample / n)).orderBy("vec_id").select("v").collect() or vectors.orderBy("vec_id").limit(1).select("v").collect()
-    size = len(rows[0][0])
-    sample = np.array([r[0] for r in rows if len(r[0]) == size], np.float64)
+    sample = np.array([r[0] for r in rows], np.float64)
     sample /= np.linalg.norm(sample, axis=1, keepdims=True)
     return CentroidGraph.build(balanced_centroids(sample, max(1, min(most_lists, n // list_size, len(sample) // 4))))
 
@@ -112,7 +119,7 @@ def _unit(column: pa.Array) -> np.ndarray:
 
 
 def post(vectors: DataFrame, graph: CentroidGraph, replicas: int = 4, slack: float = 1.15) -> DataFrame:
-    """(list, vec_id, v): each vector in its nearest list and up to ``replicas`` - 1 more across boundaries."""
+    """(list, first, vec_id, v): each vector in its nearest list (``first``) and up to ``replicas`` - 1 more across boundaries."""
 
     def run(batches):
         centres = graph.centroids
@@ -123,7 +130,7 @@ def post(vectors: DataFrame, graph: CentroidGraph, replicas: int = 4, slack: flo
                 x = _unit(part.column(1))
                 far = 2 - 2 * (x @ centres.T)
                 order = np.argsort(far, 1, kind="stable")[:, : 4 * replicas]
-                rows, lists = [], []
+                rows, lists, first = [], [], []
                 for i, near in enumerate(order):
                     chosen = [near[0]]
                     for c in near[1:]:
@@ -133,14 +140,19 @@ def post(vectors: DataFrame, graph: CentroidGraph, replicas: int = 4, slack: flo
                             chosen.append(c)
                     rows += [i] * len(chosen)
                     lists += [int(c) for c in chosen]
-                yield pa.RecordBatch.from_arrays([pa.array(lists, pa.int32()), part.column(0).take(pa.array(rows)), part.column(1).take(pa.array(rows))], names=["list", "vec_id", "v"])
+                    first += [True] + [False] * (len(chosen) - 1)
+                yield pa.RecordBatch.from_arrays([pa.array(lists, pa.int32()), pa.array(first), part.column(0).take(pa.array(rows)), part.column(1).take(pa.array(rows))], names=["list", "first", "vec_id", "v"])
 
     kind = vectors.schema["vec_id"].dataType.simpleString()
-    return vectors.mapInArrow(run, f"list int, vec_id {kind}, v array<double>")
+    return vectors.mapInArrow(run, f"list int, first boolean, vec_id {kind}, v array<double>")
+
 
+def open_lists(queries: DataFrame, graph: CentroidGraph, width: int, ratio: float, own: np.ndarray, enough: int, least: int = LEAST) -> DataFrame:
+    """(list, vec_id, v) for each list a query opens: at most ``width``, none farther than ``ratio`` times the nearest.
 
-def open_lists(queries: DataFrame, graph: CentroidGraph, width: int, ratio: float) -> DataFrame:
-    """(list, vec_id, v) for each list a query opens: at most ``width``, none farther than ``ratio`` times the nearest."""
+    The nearest ``least`` lists are opened whatever their distance, and so are those after them until the
+    vectors that have these as their first list (``own`` by list) come to ``enough``.
+    """
 
     def run(batches):
         for batch in batches:
@@ -148,7 +160,8 @@ def open_lists(queries: DataFrame, graph: CentroidGraph, width: int, ratio: floa
             rows, lists = [], []
             for i, q in enumerate(x):
                 found, far = graph.search(q, width)
-                found = found[far <= ratio * max(far[0], 1e-9)]
+                filled = int(np.searchsorted(np.cumsum(own[found]), enough)) + 1
+                found = found[: max(int((far <= ratio * max(far[0], 1e-9)).sum()), least, filled)]
                 rows += [i] * len(found)
                 lists += [int(c) for c in found]
             yield pa.RecordBatch.from_arrays([pa.array(lists, pa.int32()), batch.column(0).take(pa.array(rows, pa.int64())), batch.column(1).take(pa.array(rows, pa.int64()))], names=["list", "vec_id", "v"])
@@ -166,8 +179,8 @@ def search(embeddings: DataFrame, k: int = K, every: int = 50, share: float = 0.
     """query_id, rank, vec_id, score: the ``k`` nearest found for each row whose id is divisible by ``every``.
 
     Nearest first by cosine, ties to the smaller id; a query is not its own candidate; fewer rows where there
-    are fewer candidates. At most ``share`` of the lists (and at least 16) are opened. Vectors of other lengths than most
-    never meet. Rows that repeat an id are compared as they stand, and the best of them counts. A list of more than
+    are fewer candidates. At most ``share`` of the lists (but at least 16, and all of them for a query short of
+    ``k`` neighbours) are opened. Vectors of other lengths than most never meet. Rows that repeat an id are compared as they stand, and the best of them counts. A list of more than
     ``part_rows`` vectors is searched in parts of about that size.
     """
     vectors = store(usable(embeddings), "ann-vectors")
@@ -178,9 +191,12 @@ def search(embeddings: DataFrame, k: int = K, every: int = 50, share: float = 0.
     size = len(graph.centroids[0])
     vectors = vectors.where(F.size("v") == size)
     posted = store(post(vectors, graph), "ann-lists")
-    parts = posted.groupBy("list").agg(F.ceil(F.count(F.lit(1)) / F.lit(part_rows)).cast("int").alias("parts"))
-    opened = open_lists(vectors.where(F.col("vec_id") % every == 0), graph, max(16, int(share * len(graph.centroids))), ratio)
-    q = opened.join(F.broadcast(parts), "list").select("list", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "vec_id", "v")
+    counted = posted.groupBy("list").agg(F.count(F.lit(1)).alias("n"), F.count_if("first").alias("own")).collect()  # one row a list
+    own = np.zeros(len(graph.centroids), np.int64)
+    for r in counted:
+        own[r["list"]] = r.own
+    parts = embeddings.sparkSession.createDataFrame([(r["list"], -(-r.n // part_rows)) for r in counted], "list int, parts int")
+    queries = vectors.where(F.col("vec_id") % every == 0)
     p = posted.join(F.broadcast(parts), "list").select("list", F.pmod(F.xxhash64("vec_id"), F.col("parts")).cast("int").alias("part"), "vec_id", "v")
 
     def local(_, queries: pa.Table, points: pa.Table) -> pa.Table:
@@ -188,26 +204,45 @@ def search(embeddings: DataFrame, k: int = K, every: int = 50, share: float = 0.
         if queries.num_rows and points.num_rows:
             x = points.column("v").combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(points.num_rows, -1)
             ids = points.column("vec_id").to_numpy()
+            different, which = np.unique(ids, return_inverse=True)
             unit = x / np.sqrt((x * x).sum(1))[:, None]
             qs = queries.column("v").combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(queries.num_rows, -1)
             for name, v in zip(queries.column("vec_id").to_pylist(), qs):
                 rough = unit @ (v / np.sqrt((v * v).sum()))
                 rough[ids == name] = -np.inf
-                have = np.isfinite(rough).sum()
+                best = rough
+                if len(different) < len(ids):  # rows that repeat an id count once
+                    best = np.full(len(different), -np.inf)
+                    np.maximum.at(best, which, rough)
+                have = np.isfinite(best).sum()
                 if not have:
                     continue
-                floor = np.partition(rough, -min(k, have))[-min(k, have)] - 1e-9
+                floor = np.partition(best, -min(k, have))[-min(k, have)] - 1e-9
                 at = np.flatnonzero(rough >= floor)
                 exact = _cosines(v, x[at])
-                for j in np.lexsort((ids[at], -exact))[:k]:
-                    out.append((name, int(ids[at][j]), float(exact[j])))
+                taken: dict[int, float] = {}
+                for j in np.lexsort((ids[at], -exact)):
+                    taken.setdefault(int(ids[at][j]), float(exact[j]))
+                    if len(taken) == k:
+                        break
+                out += [(name, i, c) for i, c in taken.items()]
         columns = list(zip(*out)) or [[], [], []]
         return pa.table({"query_id": pa.array(columns[0], pa.int64()), "vec_id": pa.array(columns[1], pa.int64()), "score": pa.array(columns[2], pa.float64())})
 
-    found = q.groupBy("list", "part").cogroup(p.groupBy("list", "part")).applyInArrow(local, schema)
-    best = found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
-    rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
-    return best.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+    def through(opened: DataFrame) -> DataFrame:
+        q = opened.join(F.broadcast(parts), "list").select("list", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "vec_id", "v")
+        found = q.groupBy("list", "part").cogroup(p.groupBy("list", "part")).applyInArrow(local, schema)
+        best = found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
+        rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
+        return best.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+
+    near = store(through(open_lists(queries, graph, max(LEAST, int(share * len(graph.centroids))), ratio, own, k + 1)), "ann-near")
+    full = near.where(F.col("rank") == k).select(F.col("query_id").alias("vec_id"))
+    short = store(queries.join(full, "vec_id", "left_anti"), "ann-short")
+    if not short.limit(1).count():
+        return near
+    every_list = through(short.crossJoin(F.broadcast(parts.select("list"))).select("list", "vec_id", "v"))
+    return near.join(full.withColumnRenamed("vec_id", "query_id"), "query_id", "left_semi").unionByName(every_list)
 
 
 def op6_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -195,6 +195,37 @@ def test_neighbours_reach_brute_force(spark):
     assert neighbours.search(none).count() == 0
 
 
+def test_neighbours_of_outliers_and_small_groups_are_found(spark):
+    rng = np.random.default_rng(8)
+    x = [c + rng.normal(size=16) * 0.05 for c in rng.normal(size=(12, 16)) for _ in range(160)]
+    for size in (1, 2, 3, 4) * 12:
+        centre = rng.normal(size=16)
+        x += [centre + rng.normal(size=16) * (1e-7 if size % 2 else 0) for _ in range(size)]
+    rows = [(3 * i, [float(v) for v in r]) for i, r in enumerate(x)] + [(3 * i + 1, [1.0, 2.0]) for i in range(5)]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = {}
+    for r in neighbours.search(frame, every=3).collect():
+        got.setdefault(r.query_id, set()).add(r.vec_id)
+    assert set(got) == {3 * i for i in range(len(x))} and all(len(ids) == 5 for ids in got.values())
+    unit = np.array(x) / np.linalg.norm(x, axis=1, keepdims=True)
+    alike = (unit @ unit.T).round(12)
+    np.fill_diagonal(alike, -2)
+    order = np.argsort(-alike, 1, kind="stable")
+    odd = range(12 * 160, len(x))
+    assert np.mean([len({3 * int(j) for j in order[i, :5]} & got[3 * i]) / 5 for i in odd]) > 0.9
+    # A tight group's own centroid, and no list near it.
+    one = neighbours.CentroidGraph.build(np.eye(40))
+    opened = neighbours.open_lists(spark.createDataFrame([(1, [1.0] + [0.0] * 39)], "vec_id long, v array<double>"), one, 30, 1.6, np.ones(40, int), 20)
+    assert opened.count() >= 20
+
+
+def test_neighbours_with_repeated_ids_and_short_lists(spark):
+    rng = np.random.default_rng(3)
+    rows = [(0, [1.0, 0.0, 0.0])] + [(1, [1.0, 0.001, 0.0])] * 30 + [(i, [1.0, *map(float, rng.normal(size=2))]) for i in range(2, 7)]
+    got = neighbours.search(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect()
+    assert len({r.vec_id for r in got}) == 5 and [r.vec_id for r in got if r["rank"] == 1] == [1]
+
+
 def test_pieces_equal_the_library(docs, empty):
     import os
 
