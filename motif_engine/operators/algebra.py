@@ -194,44 +194,148 @@ def content(g: GraphCollection) -> DataFrame:
     return out.select("graph_id", F.concat_ws("/", F.coalesce("n", F.lit("")), F.coalesce("e", F.lit(""))).alias("content"))
 
 
-def colours(g: GraphCollection, rounds: int = 3) -> DataFrame:
-    """(graph_id, content) by colour refinement: blind to node names. Graphs that differ in it are not isomorphic."""
-    state = g.nodes.select("graph_id", "node_id", F.md5(F.concat_ws(":", "tag", F.array_join("labels", ","), F.to_json(F.map_entries("attrs"))).cast("binary")).alias("c"))
-    near = g.adjacency()
+def _arcs(g: GraphCollection) -> DataFrame:
+    """(graph_id, src, dst, e): different edges with tag and attributes as text ``e``; those of undirected graphs in both directions."""
+    e = F.to_json(F.struct("tag", F.array_sort(F.map_entries("attrs")).alias("attrs")))
+    arcs = g.edges.select("graph_id", F.col("src").cast("string").alias("src"), F.col("dst").cast("string").alias("dst"), e.alias("e"))
+    return (arcs if g.directed else arcs.unionByName(arcs.select("graph_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "e"))).distinct()
+
+
+def _node_colours(g: GraphCollection, arcs: DataFrame, rounds: int) -> DataFrame:
+    own = F.to_json(F.struct("tag", "labels", F.array_sort(F.map_entries("attrs")).alias("attrs")))
+    state = g.nodes.select("graph_id", F.col("node_id").cast("string").alias("node_id"), F.md5(own.cast("binary")).alias("c"))
+    near = arcs.withColumn("way", F.lit("1")).unionByName(arcs.select("graph_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "e", F.lit("2").alias("way")))
     for _ in range(rounds):
         seen = near.join(state.withColumnRenamed("node_id", "dst"), ["graph_id", "dst"]).groupBy("graph_id", F.col("src").alias("node_id"))
-        seen = seen.agg(F.array_join(F.sort_array(F.collect_list(F.concat_ws("", "way", "c"))), ",").alias("s"))
+        seen = seen.agg(F.array_join(F.sort_array(F.collect_list(F.concat_ws("", "way", "c", "e"))), ",").alias("s"))
         state = state.join(seen, ["graph_id", "node_id"], "left").select("graph_id", "node_id", F.md5(F.concat_ws("|", "c", F.coalesce("s", F.lit(""))).cast("binary")).alias("c"))
-    whole = state.groupBy("graph_id").agg(F.array_join(F.sort_array(F.collect_list("c")), ",").alias("content"))
-    return g.graphs.select("graph_id").join(whole, "graph_id", "left").select("graph_id", F.coalesce("content", F.lit("")).alias("content"))
+    return state
+
+
+def _packed(g: GraphCollection, rounds: int = 3) -> DataFrame:
+    """(graph_id, colour, ns, es): each graph in one row, with a key by colour refinement. Graphs that differ in the key are not isomorphic."""
+    arcs = checkpointed(_arcs(g))
+    nodes = checkpointed(_node_colours(g, arcs, rounds)).groupBy("graph_id").agg(F.sort_array(F.collect_list(F.struct("c", "node_id"))).alias("ns"))
+    edges = arcs.groupBy("graph_id").agg(F.sort_array(F.collect_list(F.struct("src", "dst", "e"))).alias("es"))
+    key = F.md5(F.array_join(F.coalesce(F.col("ns.c"), F.array().cast("array<string>")), ",").cast("binary"))
+    return g.graphs.select("graph_id").join(nodes, "graph_id", "left").join(edges, "graph_id", "left").select("graph_id", key.alias("colour"), "ns", "es")
+
+
+def isomorphic(nodes_a, edges_a, nodes_b, edges_b) -> bool:
+    """Whether a one-to-one map of nodes (colour, id) keeps colours and edges (src, dst, text); backtracking along edges.
+
+    Exact; its time is exponential in the worst case, which takes graphs whose colours tell little.
+    """
+
+    def read(nodes, edges):
+        colour, between, near = {i: c for c, i in nodes or ()}, {}, {}
+        for u, v, e in edges or ():
+            between.setdefault((u, v), set()).add(e)
+            near.setdefault(u, {})[v] = near.setdefault(v, {})[u] = None
+        return colour, between, near
+
+    (ca, ea, na), (cb, eb, nb) = read(nodes_a, edges_a), read(nodes_b, edges_b)
+    if sorted(ca.values()) != sorted(cb.values()) or len(ea) != len(eb):
+        return False
+    of_colour: dict = {}
+    for i, c in cb.items():
+        of_colour.setdefault(c, []).append(i)
+    order, anchor = [], {}
+    for start in sorted(ca, key=lambda i: len(of_colour[ca[i]])):  # rare colours first, then along edges
+        if start in anchor:
+            continue
+        anchor[start], queue = None, [start]
+        for u in queue:
+            order.append(u)
+            for v in na.get(u, ()):
+                if v not in anchor:
+                    anchor[v] = u
+                    queue.append(v)
+    image: dict = {}
+    used: set = set()
+
+    def fits(u, x) -> bool:
+        if x in used or cb.get(x) != ca[u] or ea.get((u, u)) != eb.get((x, x)) or len(na.get(u, ())) != len(nb.get(x, ())):
+            return False
+        return all(ea.get((u, v)) == eb.get((x, image[v])) and ea.get((v, u)) == eb.get((image[v], x)) for v in na.get(u, ()) if v in image)
+
+    def choices(u):
+        return iter(of_colour[ca[u]] if anchor[u] is None else nb.get(image[anchor[u]], ()))
+
+    tries = [choices(order[0])] if order else []
+    while tries:
+        u = order[len(tries) - 1]
+        used.discard(image.pop(u, None))
+        x = next((x for x in tries[-1] if fits(u, x)), None)
+        if x is None:
+            tries.pop()
+            continue
+        image[u] = x
+        used.add(x)
+        if len(image) == len(order):
+            return True
+        tries.append(choices(order[len(tries)]))
+    return not order
+
+
+def _classes(packed: DataFrame) -> DataFrame:
+    """(graph_id, content): isomorphic graphs, and only these, share a content.
+
+    In each round the graphs left of a colour are compared with the least of them; there are as many rounds as
+    a colour has classes. Only counts reach the driver.
+    """
+    same = F.udf(isomorphic, "boolean")
+    left, out = checkpointed(packed), None
+    while True:
+        heads = left.groupBy("colour").agg(F.min(F.struct("graph_id", "ns", "es")).alias("h"))
+        tested = checkpointed(left.join(heads, "colour").withColumn("same", same("ns", "es", "h.ns", "h.es")))
+        done = tested.where("same").select("graph_id", F.concat_ws("|", "colour", F.col("h.graph_id").cast("string")).alias("content"))
+        out = done if out is None else out.unionByName(done)
+        left = tested.where("not same").drop("h", "same")
+        if not left.limit(1).count():
+            return out
 
 
 def _restrict(g: GraphCollection, keep: DataFrame) -> GraphCollection:
     return GraphCollection(g.nodes.join(keep, "graph_id", "left_semi"), g.edges.join(keep, "graph_id", "left_semi"), g.graphs.join(keep, "graph_id", "left_semi"), g.directed, g.single_label)
 
 
-def _key(by: str):
-    return {"content": content, "iso": colours}[by]
+def _tagged(df: DataFrame, side: str) -> DataFrame:
+    return df.withColumn("graph_id", F.concat(F.lit(side), F.col("graph_id").cast("string")))
+
+
+def _keys(c: GraphCollection, d: GraphCollection, by: str) -> tuple[DataFrame, DataFrame]:
+    """(graph_id, content) of either side; equal graphs share a content. Isomorphism ("iso") is blind to node names and verified."""
+    if by == "content":
+        return content(c), content(d)
+    if by != "iso":
+        raise ValueError(f"graphs are compared by content or iso, not by {by!r}")
+    found = _classes(_tagged(_packed(c), "1.").unionByName(_tagged(_packed(d), "2.")))
+    own = lambda g, side: _tagged(g.graphs.select("graph_id", F.col("graph_id").alias("g")), side).join(found, "graph_id").select(F.col("g").alias("graph_id"), "content")
+    return own(c, "1."), own(d, "2.")
 
 
 def difference(c: GraphCollection, d: GraphCollection, by: str = "content") -> GraphCollection:
     """Graphs of ``c`` equal to none of ``d``."""
-    return _restrict(c, _key(by)(c).join(_key(by)(d).select("content").distinct(), "content", "left_anti").select("graph_id"))
+    left, right = _keys(c, d, by)
+    return _restrict(c, left.join(right.select("content").distinct(), "content", "left_anti").select("graph_id"))
 
 
 def intersect(c: GraphCollection, d: GraphCollection, by: str = "content") -> GraphCollection:
     """Graphs of ``c`` equal to some of ``d``."""
-    return _restrict(c, _key(by)(c).join(_key(by)(d).select("content").distinct(), "content", "left_semi").select("graph_id"))
+    left, right = _keys(c, d, by)
+    return _restrict(c, left.join(right.select("content").distinct(), "content", "left_semi").select("graph_id"))
 
 
 def union(c: GraphCollection, d: GraphCollection, distinct: bool = True, by: str = "content") -> GraphCollection:
     """Graphs of both; with ``distinct`` one of each class of equal ones, that of the least id, those of ``c`` first."""
-    tag = lambda g, t: GraphCollection(
-        *[x.withColumn("graph_id", F.concat(F.lit(t), F.col("graph_id").cast("string"))) for x in (g.nodes, g.edges, g.graphs)], g.directed, g.single_label
-    )
+    tag = lambda g, t: GraphCollection(*[_tagged(x, t) for x in (g.nodes, g.edges, g.graphs)], g.directed, g.single_label)
     a, b = tag(c, "1."), tag(d, "2.")
     both = GraphCollection(a.nodes.unionByName(b.nodes), a.edges.unionByName(b.edges), a.graphs.unionByName(b.graphs), c.directed, c.single_label and d.single_label)
-    return _restrict(both, _key(by)(both).groupBy("content").agg(F.min("graph_id").alias("graph_id")).select("graph_id")) if distinct else both
+    if not distinct:
+        return both
+    left, right = _keys(a, b, by)
+    return _restrict(both, left.unionByName(right).groupBy("content").agg(F.min("graph_id").alias("graph_id")).select("graph_id"))
 
 
 def from_relation(df: DataFrame, tag: str = "row") -> GraphCollection:

@@ -11,6 +11,7 @@ from motif_engine.operators.select import candidates, select
 from motif_engine.plans import motifs
 from motif_engine.plans.patterns import Pattern
 from motif_engine.sources import datasets
+from motif_engine.sources.model import GraphCollection
 
 ABC = Pattern.build(motifs.simple("A B C", [("A", "B"), ("B", "C"), ("A", "C")]), A="A", B="B", C="C")
 
@@ -86,3 +87,24 @@ def test_against_sql(spark, name):
 def test_no_product_for_connected_patterns(spark):
     plan = select(datasets.worked(spark), ABC, plan="baseline").rows._jdf.queryExecution().toString()
     assert "CartesianProduct" not in plan and "BatchEvalPython" not in plan
+
+
+def test_set_operators_by_isomorphism_are_verified(spark):
+    """Two triangles and a 6-cycle share all colours; edge tags and attributes count; node names do not."""
+
+    def collection(graphs):
+        nodes = [(g, n, "node", ["A"], {}) for g, edges in graphs.items() for n in sorted({x for e in edges for x in e[:2]})]
+        edges = [(g, *ends, e[2], {"w": e[3]}) for g, es in graphs.items() for e in es for ends in (e[:2], e[1::-1])]
+        return GraphCollection(
+            spark.createDataFrame(nodes, "graph_id long, node_id long, tag string, labels array<string>, attrs map<string,string>"),
+            spark.createDataFrame(edges, "graph_id long, src long, dst long, tag string, attrs map<string,string>"),
+            spark.createDataFrame([(g, {}) for g in graphs], "graph_id long, attrs map<string,string>"),
+        )
+
+    ring = lambda ids, tag="t", w="1": [(a, b, tag, w) for a, b in zip(ids, ids[1:] + ids[:1])]
+    c = collection({1: ring([1, 2, 3]) + ring([4, 5, 6]), 2: ring([1, 2, 3, 4, 5, 6]), 3: ring([1, 2, 3]), 4: ring([1, 2, 3], "other"), 5: ring([1, 2, 3], w="2")})
+    d = collection({1: ring([14, 12, 16, 11, 15, 13]), 2: ring([7, 9, 8])})
+    ids = lambda g: sorted(r[0] for r in g.graphs.select("graph_id").collect())
+    assert ids(algebra.difference(c, d, by="iso")) == [1, 4, 5]
+    assert ids(algebra.intersect(c, d, by="iso")) == [2, 3]
+    assert ids(algebra.union(c, d, by="iso")) == ["1.1", "1.2", "1.3", "1.4", "1.5"]
