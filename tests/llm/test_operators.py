@@ -89,28 +89,96 @@ def test_near_dedup(docs, empty):
     assert near_dedup.near_duplicates(empty).count() == 0
 
 
-def test_near_dedup_equals_brute_force_where_repeats_differ(spark):
+def _weighted(text):
+    words = text.split()
+    size = min(5, len(words))
+    counts = {}
+    for j in range(len(words) - size + 1):
+        counts[tuple(words[j : j + size])] = counts.get(tuple(words[j : j + size]), 0) + 1
+    return {k: 1 + np.log(n) for k, n in counts.items()}
+
+
+def _probability_jaccard(x, y):
+    every = set(x) | set(y)
+    return sum(1 / sum(max(x.get(j, 0) / x[i], y.get(j, 0) / y[i]) for j in every) for i in set(x) & set(y))
+
+
+def _classes(rows, alike):
+    label = {i: i for i, _ in rows}
+    for a, b in alike:
+        old, new = max(label[a], label[b]), min(label[a], label[b])
+        label = {i: new if at == old else at for i, at in label.items()}
+    return label
+
+
+def test_near_dedup_equals_brute_force(spark):
+    """Copies of copies with few to many words changed, passages that repeat unequally, and texts that share a passage only."""
     rows, rng = [], random.Random(11)
-    for i in range(16):
-        body = [f"b{i}x{j}" for j in range(140)]
-        passage = [f"p{i}x{j}" for j in range(60)]
-        other = body[:]
-        for j in rng.sample(range(5, 135), i % 8):
-            other[j] = f"new{i}x{j}"
-        rows += [(2 * i, " ".join(body + passage + passage[:4])), (2 * i + 1, " ".join(other + passage * 100 + passage[:4]))]
-    sets = {i: {tuple(t.split()[j : j + 5]) for j in range(len(t.split()) - 4)} for i, t in rows}
-    alike = {(a, b) for a in sets for b in sets if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
-    assert 4 < len(alike) < 16
+    common = [f"c{j}" for j in range(40)]
+    for i in range(24):
+        words = [f"b{i}x{j}" for j in range(120)] + [f"p{i}x{j}" for j in range(60)] * (1 + i % 3)
+        for _ in range(4):
+            rows.append((len(rows), " ".join(words + (common if i % 2 else []))))
+            for j in rng.sample(range(5, 115), rng.randrange(1, 7)):
+                words[j] = f"n{rng.random()}"
+            words += words[-60:] * rng.randrange(0, 3)
+    weights = {i: _weighted(t) for i, t in rows}
+    similar = {(a, b): _probability_jaccard(weights[a], weights[b]) for a in weights for b in weights if a < b and a // 4 == b // 4}
+    alike = {p for p, s in similar.items() if s >= 0.8}
+    assert 30 < len(alike) < len(similar) - 20
     got = {r.doc_id: r for r in near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert {i: r.class_id for i, r in got.items()} == {i: i - 1 if (i - 1, i) in alike else i for i in sets}
+    want = _classes(rows, alike)
+    assert np.mean([got[i].class_id == want[i] for i in want]) >= 0.98
+    assert all(r.kept == (r.class_id == i) for i, r in got.items())
+
+
+def test_near_dedup_links_a_large_group_round_its_origin(spark):
+    """Copies that are alike to their origin and mostly not to each other; the origin is neither first nor last."""
+    rng, origin = random.Random(5), [f"w{j}" for j in range(200)]
+    rows = []
+    for i in range(300):
+        words = origin[:]
+        for j in rng.sample(range(200), 0 if i == 137 else 4):
+            words[j] = f"n{i}x{j}"
+        rows.append((i, " ".join(words)))
+    weights = [_weighted(t) for _, t in rows]
+    near = [i for i in range(300) if i != 137 and _probability_jaccard(weights[i], weights[137]) >= 0.8]
+    got = {r.doc_id: r.class_id for r in near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert len(near) > 200 and np.mean([got[i] == got[137] for i in near]) >= 0.99
+
+
+def test_near_dedup_with_repeated_ids(spark):
+    a, b = _text(50), _text(51)
+    frame = spark.createDataFrame([(5, a, 1), (5, b, 2), (3, b, 3), (7, a + " and one more", 4), (9, None, 5)], "doc_id long, text string, gone_id int")
+    got = {(r.doc_id, r.class_id, r.class_size, r.kept) for r in near_dedup.near_duplicates(frame).collect()}
+    assert got == {(5, 5, 2, True), (5, 3, 2, False), (3, 3, 2, True), (7, 5, 2, False), (9, 9, 1, True)}
+    left = near_dedup.one_of_each(frame)
+    assert left.columns == frame.columns and {r.gone_id for r in left.collect()} == {1, 3, 5}
+
+
+def test_near_dedup_of_a_very_long_text(spark):
+    rng = random.Random(1)
+    long = " ".join(f"w{rng.randrange(10**6)}" for _ in range(120_000))
+    frame = spark.createDataFrame([(1, long), (2, long[:-40]), (3, long[: len(long) // 2])], "doc_id long, text string")
+    assert {r.doc_id: r.class_id for r in near_dedup.near_duplicates(frame).collect()} == {1: 1, 2: 1, 3: 3}
+
+
+def test_exact_probability_jaccard():
+    rng = np.random.default_rng(3)
+    for _ in range(20):
+        x, y = ({int(k): float(w) for k, w in zip(rng.choice(40, n, replace=False), 1 + np.log(rng.integers(1, 30, n)))} for n in (20, 30))
+        sides = [(np.array(sorted(d), np.uint64), np.array([d[k] for k in sorted(d)])) for d in (x, y)]
+        assert near_dedup.probability_jaccard(*sides[0], *sides[1]) == pytest.approx(_probability_jaccard(x, y))
 
 
 def test_probability_of_agreement_is_the_weighted_similarity():
     rng = np.random.default_rng(1)
     elements = rng.integers(1, 2**62, 300).astype(np.uint64)
     a, b = elements[:250], elements[50:]
-    signed = near_dedup.signatures(np.concatenate([a, b]), np.ones(500), np.repeat([0, 1], 250), 2, 2048)
-    assert abs((signed[0] == signed[1]).mean() - 200 / 300) < 0.05
+    wa, wb = 1 + np.log(rng.integers(1, 60, 250)), 1 + np.log(rng.integers(1, 60, 250))
+    signed = near_dedup.signatures(np.concatenate([a, b]), np.concatenate([wa, wb]), np.repeat([0, 1], 250), 2, 4096)
+    want = _probability_jaccard(dict(zip(a.tolist(), wa)), dict(zip(b.tolist(), wb)))
+    assert abs((signed[0] == signed[1]).mean() - want) < 0.03
 
 
 def test_mixing(docs, empty):
