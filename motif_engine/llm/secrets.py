@@ -1,7 +1,7 @@
 """Secret scans: fixed patterns plus sliding-window entropy, on DataFrame functions only.
 
 Base spans come from three patterns. The entropy method looks at runs of 20 or more characters that tokens
-are made of: a window of 20 characters slides over the run, the number of times each character stands in
+are made of, without separators at their ends: a window of 20 characters slides over the run, the number of times each character stands in
 the window is kept up to date by one addition and one removal a step, and with it the sum of c * log2(c), so
 that the entropy log2(w) - sum / w costs no recount. A run is reported where its best window reaches the
 threshold of its character class, unless the allow-list knows it or a base span covers it.
@@ -19,77 +19,100 @@ HEX = r"[0-9a-f]{16,}"
 KINDS = ("assign", "access", "hex", "entropy")
 
 WINDOW = 20
-RUN = r"[A-Za-z0-9+/_=-]{20,}"
+#: Runs that may be tokens: separators at either end are not part of a run, but for the padding of base64.
+RUN = r"[A-Za-z0-9][A-Za-z0-9+/_=-]{18,}[A-Za-z0-9=]"
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
 #: Character class of a whole run and the bits a window of it must reach. The most that 20 characters can have is 4.32.
-CLASSES = ((r"^[0-9A-Fa-f]+$", 3.0), (r"^[A-Z0-9]+$", 3.6), (r"^[A-Za-z0-9]+$", 3.75), (r"", 3.9))
-#: Runs that are no secrets: without a digit or without a letter, joined plain words or numbers, identifiers in 8-4-4-4-12
-#: form, paths of plain words, and one character repeated.
+CLASSES = ((r"^[0-9A-Fa-f]+$", 3.0), (r"^[A-Z0-9]+$", 3.5), (r"^[A-Za-z0-9]+$", 3.65), (r"", 3.75))
+#: Runs that are no secrets: without a letter, identifiers in 8-4-4-4-12 form, and one letter or digit repeated.
 ALLOWED = (
-    r"^[^0-9]+$",
     r"^[^A-Za-z]+$",
-    r"^[A-Za-z]*[0-9]{0,4}([_/=+-][A-Za-z]*[0-9]{0,4})*$",
     r"^[0-9a-fA-F]{8}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{12}$",
-    r"(.)\1{9}",
+    r"([A-Za-z0-9])\1{9}",
 )
+#: And runs all of whose parts between separators are plain: words of one case or joined by capitals, and up to four digits.
+SEPARATORS, PLAIN = r"[+/_=-]+", r"^(?:[A-Z]?[a-z]*+|[A-Z]*+|(?:[A-Z]?[a-z]{2,}+){1,8}+)[0-9]{0,4}$"
+#: Letters in a row without a vowel that no word has.
+UNSPOKEN = r"(?i)[bcdfghjklmnpqrstvwxz]{8}"
+CHUNK = 256
 
 
 def _empty(kind: str) -> Column:
     return F.array().cast(kind)
 
 
+def _bound(value: Column, use) -> Column:
+    """``use(value)``, with ``value`` computed once, however often a function inside ``use`` reads it."""
+    return F.element_at(F.transform(F.array(value), use), 1)
+
+
+SPAN = "struct<start:int,end:int,kind:string,hit:string>"
+
+
+def _running(items: Column, step) -> Column:
+    """Spans that ``step`` gives while a number runs along ``items``: ``step(number, item)`` is (number, span, keep).
+
+    The fold goes over chunks, and inside each over its items, so that long arrays do not copy what they have
+    found so far at every item.
+    """
+
+    def one(acc, item):
+        number, span, keep = step(acc["at"], item)
+        return F.struct(number.alias("at"), F.when(keep, F.concat(acc["out"], F.array(span))).otherwise(acc["out"]).alias("out"))
+
+    def chunk(acc, c):
+        inner = F.aggregate(c, F.struct(acc["at"].alias("at"), _empty(f"array<{SPAN}>").alias("out")), one)
+        return _bound(inner, lambda r: F.struct(r["at"].alias("at"), F.concat(acc["out"], F.array(r["out"])).alias("out")))
+
+    def fold(p):
+        at = F.sequence(F.lit(0), F.floor((F.size(p) - 1) / CHUNK).cast("int"))
+        chunks = F.transform(at, lambda i: F.slice(p, i * CHUNK + 1, F.lit(CHUNK)))
+        return F.aggregate(chunks, F.struct(F.lit(0).alias("at"), _empty(f"array<array<{SPAN}>>").alias("out")), chunk, lambda acc: F.flatten(acc["out"]))
+
+    return _bound(items, lambda p: F.when(F.size(p) > 0, fold(p)).otherwise(_empty(f"array<{SPAN}>")))
+
+
 def found(text: Column, pattern: str, kind: str, group: int = 0, least: int = 0) -> Column:
     """Array of (start, end, kind, hit) of the leftmost non-overlapping matches; kept where ``group`` has ``least`` characters.
 
     Starts follow from the lengths of what lies between the matches: no match is empty, so there is always one
     more such piece than matches.
     """
-    form = "array<struct<start:int,end:int,kind:string,hit:string>>"
     hits = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     parts = F.arrays_zip(F.split(text, pattern, -1).alias("gap"), hits.alias("hit"), F.regexp_extract_all(text, F.lit(pattern), F.lit(group)).alias("part"))
-    folded = F.aggregate(
-        F.filter(parts, lambda p: p["hit"].isNotNull()),
-        F.struct(F.lit(0).alias("at"), _empty("array<struct<start:int,end:int,kind:string,hit:string,part:string>>").alias("out")),
-        lambda acc, p: F.struct(
-            (acc["at"] + F.length(p["gap"]) + F.length(p["hit"])).alias("at"),
-            F.concat(
-                acc["out"],
-                F.array(
-                    F.struct(
-                        (acc["at"] + F.length(p["gap"])).alias("start"),
-                        (acc["at"] + F.length(p["gap"]) + F.length(p["hit"])).alias("end"),
-                        F.lit(kind).alias("kind"), p["hit"].alias("hit"), p["part"].alias("part"),
-                    )
-                ),
-            ).alias("out"),
-        ),
-        lambda acc: F.transform(F.filter(acc["out"], lambda s: F.length(s["part"]) >= least), lambda s: F.struct(s["start"], s["end"], s["kind"], s["hit"])),
-    )
-    return F.when(text.rlike(pattern), folded.cast(form)).otherwise(_empty(form))
+
+    def step(at, p):
+        start = at + F.length(p["gap"])
+        end = start + F.length(p["hit"])
+        return end, F.struct(start.alias("start"), end.alias("end"), F.lit(kind).alias("kind"), p["hit"].alias("hit")), F.length(p["part"]) >= least
+
+    return F.when(text.rlike(pattern), _running(F.filter(parts, lambda p: p["hit"].isNotNull()), step)).otherwise(_empty(f"array<{SPAN}>"))
 
 
 def window_entropy(run: Column, window: int = WINDOW) -> Column:
-    """The largest Shannon entropy, in bits, of any ``window`` characters of a run over ALPHABET."""
-    codes = F.transform(F.sequence(F.lit(1), F.length(run)), lambda i: F.instr(F.lit(ALPHABET), F.substring(run, i, F.lit(1))))
+    """The largest Shannon entropy, in bits, of any ``window`` characters of a run over ALPHABET, in one pass over it."""
+    codes = F.transform(F.split(run, ""), lambda ch: F.instr(F.lit(ALPHABET), ch))
     weight = F.array(*[F.lit(c * _log2(c)) for c in range(window + 2)])
 
     def step(acc, pair):
-        enters, leaves = pair["enters"], F.coalesce(pair["leaves"], F.lit(0))
+        enters, leaves = pair["enters"], pair["leaves"]
         up = F.element_at(acc["counts"], enters)
         total = acc["total"] + F.element_at(weight, up + 2) - F.element_at(weight, up + 1)
-        counts = F.transform(acc["counts"], lambda c, k: c + (k + 1 == enters).cast("int"))
-        down = F.when(leaves > 0, F.element_at(counts, F.greatest(leaves, F.lit(1)))).otherwise(F.lit(0))
+        down = F.element_at(acc["counts"], F.greatest(leaves, F.lit(1))) + (leaves == enters).cast("int")
         total = F.when(leaves > 0, total - F.element_at(weight, down + 1) + F.element_at(weight, F.greatest(down, F.lit(1)))).otherwise(total)
         counts = F.transform(acc["counts"], lambda c, k: c + (k + 1 == enters).cast("int") - (k + 1 == leaves).cast("int"))
-        size = acc["size"] + F.when(leaves > 0, 0).otherwise(1)
-        bits = F.log2(size.cast("double")) - total / size
-        return F.struct(counts.alias("counts"), total.alias("total"), size.alias("size"), F.when(size >= window, F.greatest(acc["best"], bits)).otherwise(acc["best"]).alias("best"))
+        size = F.least(acc["size"] + 1, F.lit(window))
+        bits = F.lit(_log2(window)) - total / window
+        return F.struct(counts.alias("counts"), total.alias("total"), size.alias("size"), F.when(size == window, F.greatest(acc["best"], bits)).otherwise(acc["best"]).alias("best"))
+
+    def fold(c):
+        pairs = F.filter(F.arrays_zip(c.alias("enters"), F.concat(F.array_repeat(F.lit(0), window), c).alias("leaves")), lambda p: p["enters"] > 0)
+        start = F.struct(
+            F.array_repeat(F.lit(0), len(ALPHABET)).alias("counts"), F.lit(0.0).alias("total"), F.lit(0).alias("size"), F.lit(0.0).alias("best")
+        )
+        return F.aggregate(pairs, start, step, lambda acc: acc["best"])
 
-    pairs = F.transform(codes, lambda c, i: F.struct(c.alias("enters"), F.when(i >= window, F.element_at(codes, F.greatest(i - window + 1, F.lit(1)))).alias("leaves")))
-    start = F.struct(
-        F.array_repeat(F.lit(0), len(ALPHABET)).alias("counts"), F.lit(0.0).alias("total"), F.lit(0).alias("size"), F.lit(0.0).alias("best")
-    )
-    return F.aggregate(pairs, start, step, lambda acc: acc["best"])
+    return _bound(codes, fold)
 
 
 def _log2(c: int) -> float:
@@ -99,10 +122,13 @@ def _log2(c: int) -> float:
 
 
 def suspicious(run: Column) -> Column:
-    """True for a run that the allow-list does not know and whose best window reaches its class's threshold."""
-    allowed = F.lit(False)
-    for pattern in ALLOWED:
-        allowed = allowed | run.rlike(pattern)
+    """True for a run that the allow-list does not know and whose best window reaches its class's threshold.
+
+    The list's patterns repeat no group without bound: such a group recurses once a repeat, and a long run would end the executor.
+    """
+    allowed = F.forall(F.split(run, SEPARATORS), lambda part: part.rlike(PLAIN) & ~part.rlike(UNSPOKEN))
+    for pattern in reversed(ALLOWED):
+        allowed = run.rlike(pattern) | allowed
     least = F.lit(CLASSES[-1][1])
     for pattern, bits in reversed(CLASSES[:-1]):
         least = F.when(run.rlike(pattern), F.lit(bits)).otherwise(least)
@@ -112,7 +138,9 @@ def suspicious(run: Column) -> Column:
 def scan(documents: DataFrame) -> DataFrame:
     """doc_id, base and added spans of each row: arrays of (start, end, kind, hit), offsets in code points, end exclusive.
 
-    A null text counts as empty and has no spans. Base spans are sorted by start, then by kind as listed.
+    A null text counts as empty and has no spans. Spans are sorted by start, then by kind as listed. Each row is
+    scanned alone, so repeated rows and ids give repeated results and an empty table none; time grows with the
+    length of a text and of its runs, whatever these hold.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
     rows = documents.select("doc_id", text.alias("text")).select(
@@ -125,12 +153,16 @@ def scan(documents: DataFrame) -> DataFrame:
         keyed = F.transform(spans, lambda s: F.struct(s["start"], F.element_at(F.array(*[F.lit(i) for i in rank.values()]), F.array_position(F.array(*[F.lit(k) for k in rank]), s["kind"]).cast("int")).alias("rank"), s["end"], s["kind"], s["hit"]))
         return F.transform(F.array_sort(keyed), lambda s: F.struct(s["start"], s["end"], s["kind"], s["hit"]))
 
-    rows = rows.select("doc_id", "a", "b", "c", ordered(F.concat("a", "b", "c")).alias("base"), "runs")
-    covered = lambda r: F.exists("base", lambda s: (s["start"] <= r["start"]) & (s["end"] >= r["end"]))
-    added = F.filter("runs", lambda r: ~covered(r) & suspicious(r["hit"]))
-    return rows.select("doc_id", "a", "b", "c", "base", F.when(F.size("runs") > 0, added).otherwise(F.col("runs")).alias("added")).withColumn(
-        "all", ordered(F.concat("base", "added"))
-    )
+    rows = rows.select("doc_id", "a", "b", "c", ordered(F.concat("a", "b", "c")).alias("base"), F.filter("runs", lambda r: suspicious(r["hit"])).alias("runs"))
+
+    def uncovered(reach, s):
+        # In this order a run is inside a base span when one that started before it, or with it, reaches its end.
+        run = s["kind"] == "entropy"
+        return F.when(run, reach).otherwise(F.greatest(reach, s["end"])), F.struct(s["start"], s["end"], s["kind"], s["hit"]), ~run | (s["end"] > reach)
+
+    every = F.when(F.size("runs") > 0, _running(ordered(F.concat("base", "runs")), uncovered)).otherwise(F.col("base"))
+    rows = rows.select("doc_id", "a", "b", "c", "base", every.alias("all"))
+    return rows.select("doc_id", "a", "b", "c", "base", F.filter("all", lambda s: s["kind"] == "entropy").alias("added"), "all")
 
 
 def joined(spans: Column) -> Column:

@@ -201,6 +201,57 @@ def test_secrets(spark, empty):
     assert rows[2]["all"] == [] and rows[3]["all"] == [] and secrets.scan(empty).count() == 0
 
 
+def test_secrets_equal_brute_force(spark):
+    """Base spans by plain regular expressions, added ones by counting each window anew; many matches and runs in one text."""
+    import re
+
+    rng, alphabet = random.Random(9), "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
+    token = lambda n, a=alphabet[:62]: "".join(rng.choice(a) for _ in range(n))
+    texts = [" ".join(rng.choice([f"token={token(14)}", f"AKIA{token(15, alphabet[:26])}", token(18, "0123456789abcdef"), token(26), token(24, alphabet), "plain-words_and/paths", "é" * 3, f"API_KEY : '{token(12)}'"]) for _ in range(rng.randrange(0, 700))) for _ in range(6)]
+    got = {r.doc_id: r for r in secrets.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+
+    def entropy(run):
+        best = 0.0
+        for i in range(len(run) - 19):
+            counts = np.unique(list(run[i : i + 20]), return_counts=True)[1] / 20
+            best = max(best, float(-(counts * np.log2(counts)).sum()))
+        return best
+
+    plain, unspoken = re.compile(secrets.PLAIN), re.compile(secrets.UNSPOKEN)
+    for i, text in enumerate(texts):
+        base = [(m.start(), m.end(), "assign") for m in re.finditer(secrets.ASSIGN, text) if len(m[2]) >= 12]
+        base += [(m.start(), m.end(), "access") for m in re.finditer(secrets.ACCESS, text)] + [(m.start(), m.end(), "hex") for m in re.finditer(secrets.HEX, text)]
+        base.sort(key=lambda s: (s[0], secrets.KINDS.index(s[2])))
+        assert [(s.start, s.end, s.kind) for s in got[i]["base"]] == base
+        added = []
+        for m in re.finditer(secrets.RUN, text):
+            if any(re.search(p, m[0]) for p in secrets.ALLOWED) or all(plain.search(x) and not unspoken.search(x) for x in re.split(secrets.SEPARATORS, m[0])):
+                continue
+            bits = entropy(m[0])
+            least = next(b for p, b in secrets.CLASSES if re.search(p, m[0]))
+            if abs(bits - least) < 1e-9:
+                continue
+            if bits >= least and not any(s <= m.start() and e >= m.end() for s, e, _ in base):
+                added.append((m.start(), m.end()))
+        assert [(s.start, s.end) for s in got[i]["added"]] == added
+
+
+def test_secrets_in_very_long_runs(spark):
+    rng = random.Random(2)
+    base64 = "".join(rng.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/") for _ in range(100_000)) + "Q"
+    rows = [(1, "x " + base64.lstrip("+/")), (2, "a1-" * 33_333 + "a1"), (3, "-" * 100_000), (4, "ab " * 100_000)]
+    got = {r.doc_id: r.added for r in secrets.scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert [s.end for s in got[1]] == [len(rows[0][1])] and got[2] == got[3] == got[4] == []
+
+
+def test_secrets_recall_of_planted_tokens(spark):
+    rng = random.Random(6)
+    kinds = {"alnum": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789", "upper": "ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789", "letters": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz"}
+    rows = [(i, "see " + "".join(rng.choice(a) for _ in range(n)) + " there") for i, (a, n) in enumerate((a, n) for a in kinds.values() for n in (20, 32, 40) for _ in range(100))]
+    got = secrets.scan(spark.createDataFrame(rows, "doc_id long, text string")).where("size(added) = 1").count()
+    assert got >= 0.95 * len(rows)
+
+
 def test_language_model_code_lengths():
     model = language_id.PpmModel.train({"a": [b"the cat sat on the mat " * 20], "b": [b"der hund und die katze " * 20]})
     texts = [b"the mat", b"die katze", b"zzz"]
