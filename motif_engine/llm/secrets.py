@@ -12,6 +12,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import bound
+
 # The base patterns, in the order in which kinds are listed.
 ASSIGN = r"((?i:password|passwd|secret|token|api_?key))[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)"
 ACCESS = r"AKIA[A-Z0-9]{14,}"
@@ -41,11 +43,6 @@ def _empty(kind: str) -> Column:
     return F.array().cast(kind)
 
 
-def _bound(value: Column, use) -> Column:
-    """``use(value)``, with ``value`` computed once, however often a function inside ``use`` reads it."""
-    return F.element_at(F.transform(F.array(value), use), 1)
-
-
 SPAN = "struct<start:int,end:int,kind:string,hit:string>"
 
 
@@ -62,14 +59,14 @@ def _running(items: Column, step) -> Column:
 
     def chunk(acc, c):
         inner = F.aggregate(c, F.struct(acc["at"].alias("at"), _empty(f"array<{SPAN}>").alias("out")), one)
-        return _bound(inner, lambda r: F.struct(r["at"].alias("at"), F.concat(acc["out"], F.array(r["out"])).alias("out")))
+        return bound(inner, lambda r: F.struct(r["at"].alias("at"), F.concat(acc["out"], F.array(r["out"])).alias("out")))
 
     def fold(p):
         at = F.sequence(F.lit(0), F.floor((F.size(p) - 1) / CHUNK).cast("int"))
         chunks = F.transform(at, lambda i: F.slice(p, i * CHUNK + 1, F.lit(CHUNK)))
         return F.aggregate(chunks, F.struct(F.lit(0).alias("at"), _empty(f"array<array<{SPAN}>>").alias("out")), chunk, lambda acc: F.flatten(acc["out"]))
 
-    return _bound(items, lambda p: F.when(F.size(p) > 0, fold(p)).otherwise(_empty(f"array<{SPAN}>")))
+    return bound(items, lambda p: F.when(F.size(p) > 0, fold(p)).otherwise(_empty(f"array<{SPAN}>")))
 
 
 def found(text: Column, pattern: str, kind: str, group: int = 0, least: int = 0) -> Column:
@@ -112,7 +109,7 @@ def window_entropy(run: Column, window: int = WINDOW) -> Column:
         )
         return F.aggregate(pairs, start, step, lambda acc: acc["best"])
 
-    return _bound(codes, fold)
+    return bound(codes, fold)
 
 
 def _log2(c: int) -> float:

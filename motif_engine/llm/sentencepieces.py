@@ -1,15 +1,18 @@
 """SentencePiece encoding and decoding over a relational lattice.
 
 The text gets the model's space mark in place of spaces and one in front, and is cut into units that no
-piece can cross. The frequent units are encoded by relations: their bounded-length substrings are exploded
-and equi-joined to the piece table, the hits are the edges of each unit's lattice, grouped by unit, and a
-fold over the unit's positions with ``aggregate`` picks the path. Two folds are given. ``viterbi`` takes
-the path of the highest total score, which is how unigram models encode. ``merge`` removes, again and again, the
-boundary inside the best-scored edge that spans two current symbols, leftmost first, which is how BPE
-models encode; for these the best total score is another segmentation and not the model's.
-
-Units are counted over the whole corpus, yet only the most frequent ones, up to a documented bound, form the
-dictionary that travels to the executors; other units go through the same fold in the worker that meets them.
+piece can cross. All different units of the corpus are encoded by relations: their bounded-length substrings are
+exploded and equi-joined to the piece table, the hits are the edges of each unit's lattice, grouped by unit, and a
+fold with ``aggregate`` picks the path. Two folds are given. ``viterbi`` takes the path of the highest total score,
+which is how unigram models encode. ``merge`` removes, again and again, the boundary inside the best-scored edge
+that spans two current symbols, leftmost first, which is how BPE models encode; for these the best total score
+is another segmentation and not the model's.
+
+Ids come back to the texts by unit. The most frequent units, up to a bound, are one array of small maps by hash,
+read through a scalar subquery, so that texts need neither move nor be taken apart. The others occur at most
+as often as the bound lets through; their ids are joined by unit, gathered by text and joined to the texts that
+have them. No Python worker stands between a text and its ids, but for units of over ``LONGEST`` characters,
+where the merge fold costs the square of the length: these are merged by a heap, in the same order.
 Characters without a piece become byte pieces.
 """
 
@@ -18,17 +21,20 @@ from __future__ import annotations
 import heapq
 import re
 from dataclasses import dataclass
-from itertools import chain
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import Stored, bound
+
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
 LETTERS = "A-Za-zÀ-ÖØ-öø-ɏ"
-DICTIONARY, LONGEST = 60_000, 40
+#: Most units that are read through the subquery; longest unit that goes through the array fold.
+DICTIONARY, LONGEST = 300_000, 64
+#: Units a task folds; there are few bytes and much work in each, so their number deals them out.
+PART = 20_000
 
 
 @dataclass
@@ -61,9 +67,9 @@ class PieceTable:
         return cls(pieces, byte_ids, spelled, max(map(len, pieces)), kind)
 
     def unit_pattern(self) -> str:
-        """Cuts before a space mark that follows another character, around line ends and tabs, and between Latin letters and all else, where no piece crosses these."""
+        """Cuts before a space mark that follows another character, around line ends, tabs and digits, and between Latin letters and all else, where no piece crosses these."""
         inside = {c for p in self.pieces if len(p) > 1 for c in p}
-        lone = "".join(c for c in "\n\t\r" if c not in inside)
+        lone = "".join(c for c in "\n\t\r0123456789" if c not in inside)
         if any(MARK in p.lstrip(MARK) for p in self.pieces):
             return r"(?s).+"
         cuts = f"{MARK}*[^{MARK}{lone}]+|"
@@ -72,6 +78,12 @@ class PieceTable:
             cuts = f"{MARK}*[{LETTERS}]+|{MARK}*[^{LETTERS}{MARK}{lone}]+|"
         return f"{cuts}{MARK}+" + (f"|[{lone}]" if lone else "")
 
+    def out_of_order(self) -> list[int]:
+        """Ids of the pieces that no two pieces of better score make."""
+        better = lambda p, score: len(p) == 1 or (p in self.pieces and self.pieces[p][1] > score)
+        made = lambda p, score: any(better(p[:k], score) and better(p[k:], score) for k in range(1, len(p)))
+        return [i for p, (i, score) in self.pieces.items() if len(p) > 1 and not made(p, score)]
+
     def encode_unit(self, unit: str) -> tuple[int, ...]:
         """The fold of one unit outside Spark."""
         path = self._best_path(unit) if self.kind == "unigram" else self._merged(unit)
@@ -131,54 +143,79 @@ def marked_text(text: Column) -> Column:
     return F.when(text == "", text).otherwise(F.concat(F.lit(MARK), F.replace(text, F.lit(" "), F.lit(MARK))))
 
 
+def units_of(text: Column, table: PieceTable) -> Column:
+    return F.regexp_extract_all(marked_text(text), F.lit(table.unit_pattern()), F.lit(0))
+
+
 def unit_counts(documents: DataFrame, table: PieceTable) -> DataFrame:
     """(unit, n) over all texts."""
-    units = F.regexp_extract_all(marked_text(F.col("text")), F.lit(table.unit_pattern()), F.lit(0))
-    return documents.select(F.explode(units).alias("unit")).groupBy("unit").agg(F.count(F.lit(1)).alias("n"))
+    # An outer explode, for which the optimiser does not cut the text once more to see whether there are units.
+    return documents.select(F.explode_outer(units_of(F.col("text"), table)).alias("unit")).where("unit is not null").groupBy("unit").agg(F.count(F.lit(1)).alias("n"))
 
 
-def lattice(units: DataFrame, table: PieceTable) -> DataFrame:
-    """(unit, edges): for each unit the array of (from, to, id, score) of its substrings that are pieces.
+def lattice(units: DataFrame, table: PieceTable, parts: int | None = None) -> DataFrame:
+    """(unit, edges): for each unit the array of (from, to, id, score) of its substrings that are pieces, best score first, then leftmost.
 
-    The piece table is a few ten thousand rows, whatever the corpus, and is broadcast.
+    The piece table is a few ten thousand rows, whatever the corpus, and is broadcast. Units are dealt out before
+    their substrings are exploded, so that grouping moves nothing.
     """
     spark = units.sparkSession
     pieces = spark.createDataFrame([(p, i, s) for p, (i, s) in table.pieces.items()], "piece string, id int, score double")
+    own = units.select("unit").repartition(parts, "unit") if parts else units.select("unit").repartition("unit")
     n = F.length("unit")
-    cut = units.select("unit", F.explode(F.sequence(F.lit(0), n - 1)).alias("from"))
-    cut = cut.select("unit", "from", F.explode(F.sequence(F.lit(1), F.least(F.lit(table.longest), n - F.col("from")))).alias("size"))
-    cut = cut.select("unit", "from", (F.col("from") + F.col("size")).alias("to"), F.substring(F.col("unit"), F.col("from") + 1, F.col("size")).alias("piece"))
-    edges = cut.join(F.broadcast(pieces), "piece").groupBy("unit").agg(F.collect_list(F.struct("from", "to", "id", "score")).alias("edges"))
-    return units.select("unit").join(edges, "unit", "left").withColumn("edges", F.coalesce("edges", F.array().cast(edges.schema["edges"].dataType)))
+    cut = own.select("unit", F.explode_outer(F.sequence(F.lit(0), n - 1)).alias("from"))
+    cut = cut.select("unit", "from", F.explode_outer(F.sequence(F.lit(1), F.least(F.lit(table.longest), n - F.col("from")))).alias("size"))
+    cut = cut.select("unit", "from", "size", F.substring(F.col("unit"), F.col("from") + 1, F.col("size")).alias("piece"))
+    # Every position has a row, a piece or none, so that a unit without pieces is there too.
+    edge = F.when(F.col("id").isNotNull(), F.struct((-F.col("score")).alias("cost"), "from", (F.col("from") + F.col("size")).alias("to"), "id"))
+    hits = cut.join(F.broadcast(pieces), "piece", "left").where("id is not null or size = 1")
+    return hits.groupBy("unit").agg(F.sort_array(F.collect_list(edge)).alias("edges"))
 
 
 def _ids_between(bounds: Column, table: PieceTable) -> Column:
     """Ids of the symbols between neighbouring bounds; a symbol without an edge is one character and becomes bytes."""
     byte_ids = F.array(*[F.lit(i) for i in table.byte_ids])
 
-    def symbol(b: Column, i: Column) -> Column:
-        to = F.get(bounds, i + 1)
-        hit = F.get(F.filter("edges", lambda e: (e["from"] == b) & (e["to"] == to)), F.lit(0))
-        raw = F.hex(F.encode(F.substring(F.col("unit"), b + 1, to - b), "UTF-8"))
-        spelled = F.transform(F.sequence(F.lit(1), F.length(raw), F.lit(2)), lambda k: F.element_at(byte_ids, F.conv(F.substring(raw, k, F.lit(2)), 16, 10).cast("int") + 1))
-        return F.when(hit.isNotNull(), F.array(hit["id"])).otherwise(spelled)
+    def spelled(b: Column) -> Column:
+        raw = F.hex(F.encode(F.substring(F.col("unit"), b + 1, 1), "UTF-8"))
+        return F.transform(F.sequence(F.lit(1), F.length(raw), F.lit(2)), lambda k: F.element_at(byte_ids, F.conv(F.substring(raw, k, F.lit(2)), 16, 10).cast("int") + 1))
 
-    return F.flatten(F.transform(F.slice(bounds, F.lit(1), F.size(bounds) - 1), symbol))
+    def of(bs: Column) -> Column:
+        used = F.filter("edges", lambda e: F.get(bs, F.array_position(bs, e["from"]).cast("int")) == e["to"])
+        known = lambda es: F.transform(F.array_sort(F.transform(es, lambda e: F.struct(e["from"], e["id"]))), lambda e: e["id"])
+        at = lambda es, b: F.get(F.filter(es, lambda e: e["from"] == b), F.lit(0))
+        mixed = lambda es: F.flatten(F.transform(F.slice(bs, F.lit(1), F.size(bs) - 1), lambda b: bound(at(es, b), lambda e: F.when(e.isNotNull(), F.array(e["id"])).otherwise(spelled(b)))))
+        return bound(used, lambda es: F.when(F.size(es) == F.size(bs) - 1, known(es)).otherwise(mixed(es)))
+
+    return bound(bounds, of)
 
 
 def fold_merges(table: PieceTable) -> Column:
-    """ids of ``unit`` over ``edges``: merges by score, leftmost first."""
+    """ids of ``unit`` over ``edges``: merges by score, leftmost first.
+
+    Where each piece is made of two pieces of better score, as training makes them, one pass over the edges, best first,
+    does it: an edge that does not span exactly two current symbols when its turn comes never will, because what
+    could still change inside it scores worse. Units that hold one of the few other pieces take rounds, each of
+    which merges the best edge that fits.
+    """
+    start = F.sequence(F.lit(0), F.length("unit"))
+    longer = F.filter("edges", lambda e: e["to"] - e["from"] > 1)
 
-    def step(bounds: Column, _: Column) -> Column:
-        def option(e: Column) -> Column:
-            at = F.array_position(bounds, e["from"]).cast("int")
-            fits = (at > 0) & (F.get(bounds, at + 1) == e["to"])
-            return F.when(fits, F.struct(e["score"].alias("score"), (-e["from"]).alias("first"), F.get(bounds, at).alias("middle")))
+    def merge(bounds: Column, e: Column) -> Column:
+        at = F.array_position(bounds, e["from"]).cast("int")
+        return F.when((F.get(bounds, at + 1) == e["to"]) & (at > 0), F.array_remove(bounds, F.get(bounds, at))).otherwise(bounds)
 
-        best = F.array_max(F.transform("edges", option))
-        return F.when(best.isNull(), bounds).otherwise(F.array_remove(bounds, best["middle"]))
+    def best(bounds: Column, _: Column) -> Column:
+        place = lambda e: F.array_position(bounds, e["from"]).cast("int")
+        fits = lambda e: (F.get(bounds, place(e) + 1) == e["to"]) & (place(e) > 0)
+        return bound(F.get(F.filter("edges", fits), F.lit(0)), lambda e: F.when(e.isNull(), bounds).otherwise(merge(bounds, e)))
 
-    return F.aggregate(F.sequence(F.lit(1), F.length("unit")), F.sequence(F.lit(0), F.length("unit")), step, lambda b: _ids_between(b, table))
+    once, rounds = F.aggregate(longer, start, merge), F.aggregate(start, start, best)
+    odd = table.out_of_order()
+    if not odd:
+        return _ids_between(once, table)
+    some = F.exists("edges", lambda e: e["id"].isin(odd)) if len(odd) <= 100 else F.lit(True)
+    return _ids_between(F.when(some, rounds).otherwise(once), table)
 
 
 def fold_viterbi(table: PieceTable) -> Column:
@@ -188,7 +225,7 @@ def fold_viterbi(table: PieceTable) -> Column:
 
     def step(best: Column, i: Column) -> Column:
         edge = lambda e: F.struct(
-            (F.get(best, e["from"])["score"] + e["score"]).alias("score"), (i - e["from"]).alias("size"), e["from"].alias("from")
+            (F.get(best, e["from"])["score"] - e["cost"]).alias("score"), (i - e["from"]).alias("size"), e["from"].alias("from")
         )
         ending = F.filter("edges", lambda e: e["to"] == i)
         options = F.transform(ending, edge)
@@ -200,74 +237,94 @@ def fold_viterbi(table: PieceTable) -> Column:
     return F.aggregate(F.sequence(F.lit(1), F.length("unit")), start, step, lambda best: _ids_between(F.element_at(best, -1)["bounds"], table))
 
 
-def encode_units(units: DataFrame, table: PieceTable) -> DataFrame:
+def encode_units(units: DataFrame, table: PieceTable, longest: int = LONGEST, parts: int | None = None) -> DataFrame:
     """(unit, ids) of different non-empty units."""
-    ids = fold_viterbi(table) if table.kind == "unigram" else fold_merges(table)
-    return lattice(units, table).select("unit", ids.alias("ids"))
+    if table.kind == "unigram":
+        return lattice(units, table, parts).select("unit", fold_viterbi(table).alias("ids"))
+    short, rest = units.where(F.length("unit") <= longest), units.where(F.length("unit") > longest)
 
+    def run(batches):
+        for batch in batches:
+            ids = [list(table.encode_unit(u.as_py())) for u in batch.column(0)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.list_(pa.int32()))], names=["unit", "ids"])
 
-def dictionary(documents: DataFrame, table: PieceTable, most: int = DICTIONARY, longest: int = LONGEST) -> dict[str, tuple[int, ...]]:
-    """Encoded units of at most ``longest`` characters: all whose count reaches the least one that leaves at most ``most`` of them.
+    return lattice(short, table, parts).select("unit", fold_merges(table).alias("ids")).union(rest.select("unit").mapInArrow(run, "unit string, ids array<int>"))
 
-    The cut is found from the number of units by count, so nothing is sorted.
-    """
-    from .common import Stored
 
-    counts = Stored(unit_counts(documents, table).where((F.length("unit") <= longest) & (F.col("n") > 1)), "piece-units")
-    steps = counts.df.groupBy(F.least("n", F.lit(100_000)).alias("n")).agg(F.count(F.lit(1)).alias("units")).orderBy(F.desc("n")).collect()
-    cut, held = None, 0
-    for row in steps:
-        held += row.units
-        if held > most:
-            break
-        cut = row.n
-    got = {} if cut is None else {r.unit: tuple(r.ids) for r in encode_units(counts.df.where(F.col("n") >= cut).select("unit"), table).collect()}
-    counts.drop()
-    return got
+def _place(unit: Column, buckets: Column | int) -> Column:
+    return F.pmod(F.xxhash64(unit), buckets if isinstance(buckets, Column) else F.lit(buckets)).cast("int")
 
 
-class _Units(dict):
-    """Ids by unit: the dictionary, and units met since; forgets the latter when it holds too many."""
+def _found(maps: Column, unit: Column) -> Column:
+    """The ids of ``unit`` in an array of maps by hash, or null."""
+    return F.try_element_at(F.get(maps, _place(unit, F.size(maps))), unit)
 
-    def __init__(self, table: PieceTable, known: dict, most: int = 300_000):
-        super().__init__(known)
-        self.table, self.base, self.most = table, known, most + len(known)
 
-    def __missing__(self, unit: str) -> tuple[int, ...]:
-        if len(self) > self.most:
-            self.clear()
-            self.update(self.base)
-        ids = self[unit] = self.table.encode_unit(unit)
-        return ids
+def _maps_of(entries: Column) -> Column:
+    """An array of maps by hash from an array of different (unit, ids); lookups and building cost the root of its size an entry."""
+    some = lambda m: F.transform(F.sequence(F.lit(0), m - 1), lambda i: F.map_from_entries(F.filter(entries, lambda e: _place(e["unit"], m) == i)))
+    return bound(F.ceil(F.sqrt(F.size(entries))).cast("int"), some)
 
 
-def encode(documents: DataFrame, table: PieceTable, known: dict[str, tuple[int, ...]] | None = None) -> DataFrame:
+def dictionary(encoded: DataFrame, n_units: int) -> Column:
+    """The rows (unit, ids) as an array of maps by hash, about three units each, to be read through a scalar subquery."""
+    buckets = max(1, n_units // 3)
+    maps = encoded.groupBy(_place(F.col("unit"), buckets).alias("at")).agg(F.map_from_entries(F.collect_list(F.struct("unit", "ids"))).alias("m"))
+    every = encoded.sparkSession.range(buckets).join(maps, F.col("id") == F.col("at"), "left")
+    empty = F.map_from_entries(F.array().cast("array<struct<unit:string,ids:array<int>>>"))
+    ordered = F.array_sort(F.collect_list(F.struct("id", F.coalesce("m", empty).alias("m"))), lambda x, y: (x["id"] - y["id"]).cast("int"))
+    return every.agg(F.transform(ordered, lambda x: x["m"]).alias("maps")).scalar()
+
+
+def _frequent(counts: DataFrame, most: int) -> Column:
+    """Tells the units whose count reaches the least one that leaves at most ``most`` of them; at the level below, a hashed share fills up.
+
+    The cut is found from the number of units by count, so nothing is sorted.
+    """
+    top = 100_000
+    held = 0
+    for row in counts.groupBy(F.least("n", F.lit(top)).alias("n")).agg(F.count(F.lit(1)).alias("units")).orderBy(F.desc("n")).collect():
+        if held + row.units > most:
+            share = int((most - held) / row.units * 900)
+            return (F.col("n") > row.n) | ((F.least("n", F.lit(top)) == row.n) & (F.pmod(F.xxhash64("unit", F.lit(1)), F.lit(1000)) < share))
+        held += row.units
+    return F.lit(True)
+
+
+def encode(documents: DataFrame, table: PieceTable, most: int = DICTIONARY) -> DataFrame:
     """(doc_id, ids, n_ids, roundtrip) of each row of ``documents`` (doc_id, text).
 
     ``roundtrip`` tells whether decoding gives the text again, a literal space mark counting as a space. A null or
-    empty text has no ids. Repeated rows are encoded each.
+    empty text has no ids, an empty table no rows. Repeated rows are encoded each. Of paths or merges that tie,
+    the longer last piece or the leftmost merge wins. A text is one row from end to end, however long.
     """
-    known = dictionary(documents, table) if known is None else known
-    pattern = table.unit_pattern()
-
-    def run(batches):
-        find, units = re.compile(pattern).findall, _Units(table, known)
-        for batch in batches:
-            for a in range(0, batch.num_rows, 200):
-                part = batch.slice(a, 200)
-                ids, same = [], []
-                for text in part.column(1):
-                    text = text.as_py() or ""
-                    own = find(MARK + text.replace(" ", MARK)) if text else []
-                    ids.append(np.fromiter(chain.from_iterable(map(units.__getitem__, own)), np.int32))
-                    same.append(table.decode(ids[-1]) == text.replace(MARK, " "))
-                sizes = np.array([len(x) for x in ids], np.int64)
-                offsets = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)
-                lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(ids) if ids else np.zeros(0, np.int32)))
-                yield pa.RecordBatch.from_arrays([part.column(0), lists, pa.array(sizes), pa.array(same, pa.bool_())], names=["doc_id", "ids", "n_ids", "roundtrip"])
-
-    kind = documents.schema["doc_id"].dataType.simpleString()
-    return documents.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, ids array<int>, n_ids long, roundtrip boolean")
+    counts = Stored(unit_counts(documents, table), "piece-counts")
+    parts = 8 + counts.df.count() // PART
+    encoded = Stored(counts.df.join(encode_units(counts.df, table, parts=parts), "unit").select("unit", "n", "ids"), "piece-units")
+    counts.drop()
+    often = _frequent(encoded.df, most)
+    known = dictionary(encoded.df.where(often).select("unit", "ids"), encoded.df.where(often).count())
+    rare = encoded.df.where(~often).select("unit", "ids")
+    # A subquery may not stand inside a higher-order function, so it is a column of its own that one such function reads
+    # once: the optimiser puts it there, and no row carries it.
+    texts = documents.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
+    units = units_of(F.col("text"), table)
+    own = None
+    if rare.limit(1).count():
+        # Texts of one hash share their units' ids, which does no harm. A rare unit has few texts, so none is hot.
+        lacking = bound(F.array("known"), lambda d: F.array_distinct(F.filter(units, lambda u: _found(d[0], u).isNull())))
+        wanted = texts.select(F.xxhash64("text").alias("key"), "text", known.alias("known")).select("key", lacking.alias("units"))
+        wanted = wanted.select("key", F.explode_outer("units").alias("unit")).where("unit is not null").groupBy("unit").agg(F.collect_set("key").alias("keys"))
+        own = wanted.join(rare, "unit").select(F.explode("keys").alias("key"), "unit", "ids").groupBy("key").agg(F.collect_set(F.struct("unit", "ids")).alias("entries"))
+        texts = texts.withColumn("key", F.xxhash64("text")).join(own.select("key", _maps_of(F.col("entries")).alias("own")), "key", "left").drop("key")
+    of_unit = lambda d, u: _found(d[0], u) if own is None else F.coalesce(_found(d[0], u), _found(F.col("own"), u))
+    ids = bound(F.array("known"), lambda d: F.flatten(F.transform(units, lambda u: of_unit(d, u))))
+    rows = texts.withColumn("known", known).select("doc_id", "text", ids.alias("ids"))
+    spelled = documents.sparkSession.createDataFrame([([b.hex().upper() for b in table.spelled],)], "spelled array<string>").scalar()
+    raw = bound(F.array("spelled"), lambda w: F.array_join(F.transform("ids", lambda i: F.get(w[0], i)), ""))
+    marked = F.hex(F.encode(F.concat(F.lit(" "), F.replace("text", F.lit(MARK), F.lit(" "))), "UTF-8"))
+    rows = rows.select("doc_id", "text", "ids", spelled.alias("spelled")).select("doc_id", "ids", F.when(F.col("text") == "", F.size("ids") == 0).otherwise(raw == marked).alias("roundtrip"))
+    return rows.select("doc_id", "ids", F.size("ids").cast("long").alias("n_ids"), "roundtrip")
 
 
 def decode(encoded: DataFrame, table: PieceTable) -> DataFrame:
