@@ -75,6 +75,17 @@ def bound(value: Column, use) -> Column:
     return F.element_at(F.transform(F.array(value), use), 1)
 
 
+def fresh(documents: DataFrame, *names: str) -> list[str]:
+    """The names, each lengthened until no column of ``documents`` has it."""
+    taken, out = {c.lower() for c in documents.columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser: every input bit reaches every output bit."""
     with np.errstate(over="ignore"):

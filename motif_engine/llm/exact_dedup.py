@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Stored, broadcast_if_small, store
+from .common import Stored, broadcast_if_small, fresh, store
 
 BLOCK_BYTES = 4096
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -109,14 +109,15 @@ def without_copies(documents: DataFrame, most_rows: int = 500_000) -> DataFrame:
     same_id = F.col("doc_id").eqNullSafe(F.col("keep_id"))
     drop = found.where(~same_id).select(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_key")).distinct()
     again = found.where(same_id & ~F.col("kept")).select(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_key")).distinct()
-    keyed = documents.withColumn("_sha", F.sha2(folded(F.col("text")).cast("binary"), 256))
-    match = lambda side: keyed["doc_id"].eqNullSafe(side["_id"]) & (keyed["_sha"] == side["_key"])
+    (sha,) = fresh(documents, "text_sha")
+    keyed = documents.withColumn(sha, F.sha2(folded(F.col("text")).cast("binary"), 256))
+    match = lambda side: keyed["doc_id"].eqNullSafe(side["_id"]) & (keyed[sha] == side["_key"])
     drop = broadcast_if_small(drop, drop.count(), most_rows)
     kept = keyed.join(drop, match(drop), "left_anti")
     if again.limit(1).count():
-        repeated = keyed.join(again, match(again), "left_semi").dropDuplicates(["doc_id", "_sha"])
+        repeated = keyed.join(again, match(again), "left_semi").dropDuplicates(["doc_id", sha])
         kept = kept.join(again, match(again), "left_anti").unionByName(repeated)
-    return kept.drop("_sha")
+    return kept.drop(sha)
 
 
 def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

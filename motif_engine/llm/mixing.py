@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import store
+from .common import fresh, store
 
 DIGIT_BITS, LEVELS = 10, 4
 BITS = DIGIT_BITS * LEVELS
@@ -109,11 +109,18 @@ def mix(documents: DataFrame, cycle: int = 3, most_times: int = MOST_TIMES) -> D
 
 
 def repeated(documents: DataFrame, cycle: int = 3, most_times: int = MOST_TIMES) -> DataFrame:
-    """``documents`` with all its columns, each row as many times as the mix takes it."""
+    """``documents`` with all its columns, whatever these are called, each row as many times as the mix takes it.
+
+    Rows with one and the same id, a null one too, move together; an empty table gives an empty result.
+    """
     _, by_source = plan(documents, cycle, most_times)
     names = [F.col(f"`{c}`") for c in documents.columns]
-    rows = documents.withColumn("_h", id_hash("doc_id")).join(by_source.select("s", "base", "threshold"), documents["source"].eqNullSafe(F.col("s")))
-    return rows.withColumn("_n", copies(F.col("_h"), most_times)).where("_n > 0").select(*names, F.explode(F.sequence(F.lit(1), F.col("_n").cast("int")))).drop("col")
+    h, s, base, threshold, times, copy = fresh(documents, "mix_hash", "mix_source", "mix_base", "mix_threshold", "mix_times", "mix_copy")
+    side = by_source.select(F.col("s").alias(s), F.col("base").alias(base), F.col("threshold").alias(threshold))
+    rows = documents.withColumn(h, id_hash("doc_id"))
+    rows = rows.join(side, rows["source"].eqNullSafe(side[s]))
+    rows = rows.withColumn(times, F.least(F.lit(most_times), F.col(base) + (F.col(h) < F.col(threshold)).cast("long")).cast("int")).where(F.col(times) > 0)
+    return rows.withColumn(copy, F.explode(F.sequence(F.lit(1), F.col(times)))).select(*names)
 
 
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -180,7 +180,7 @@ def search(embeddings: DataFrame, k: int = K, every: int = 50, share: float = 0.
 
     Nearest first by cosine, ties to the smaller id; a query is not its own candidate; fewer rows where there
     are fewer candidates. At most ``share`` of the lists (but at least 16, and all of them for a query short of
-    ``k`` neighbours) are opened. Vectors of other lengths than most never meet. Rows that repeat an id are compared as they stand, and the best of them counts. A list of more than
+    ``k`` neighbours) are opened. Vectors of other lengths than the most frequent one take no part. Rows that repeat an id are compared as they stand, and the best of them counts. A list of more than
     ``part_rows`` vectors is searched in parts of about that size.
     """
     vectors = store(usable(embeddings), "ann-vectors")

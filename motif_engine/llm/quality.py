@@ -146,12 +146,13 @@ def train(documents: DataFrame, labels: DataFrame, most_rows: int = 12_000) -> Q
     return QuadraticDiscriminant.fit(np.array([r[2] for r in got]), np.array([r[1] for r in got], int))
 
 
-def score(documents: DataFrame, model: QuadraticDiscriminant, cut: float = CUT) -> DataFrame:
-    """All columns of ``documents`` plus ``quality_score`` and ``quality_ok`` (score >= cut); every row, every whole text.
+def score(documents: DataFrame, model: QuadraticDiscriminant, cut: float = CUT, names: tuple[str, str] = ("quality_score", "quality_ok")) -> DataFrame:
+    """All columns of ``documents`` plus a score and whether it reaches ``cut``, under ``names``; every row, every whole text.
 
-    A null text scores as an empty one. Columns of these two names in the input are replaced.
+    A null text scores as an empty one. Columns of these two names in the input are replaced. Equal texts score alike, so
+    repeated rows do; an empty table gives an empty one.
     """
-    documents = documents.drop("quality_score", "quality_ok")
+    documents = documents.drop(*names)
     at = documents.columns.index("text")
 
     def run(batches):
@@ -159,10 +160,10 @@ def score(documents: DataFrame, model: QuadraticDiscriminant, cut: float = CUT)
             if not batch.num_rows:
                 continue
             values = model.scores(np.array([statistics(t.as_py()) for t in batch.column(at)]))
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(values), pa.array(values >= cut)], names=[*batch.schema.names, "quality_score", "quality_ok"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(values), pa.array(values >= cut)], names=[*batch.schema.names, *names])
 
     schema = documents.schema
-    return documents.mapInArrow(run, type(schema)([*schema.fields]).add("quality_score", "double").add("quality_ok", "boolean"))
+    return documents.mapInArrow(run, type(schema)([*schema.fields]).add(names[0], "double").add(names[1], "boolean"))
 
 
 def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -294,7 +294,10 @@ def scored(odds: DataFrame, model: ConvolutionalClassifier) -> DataFrame:
 
 
 def score(documents: DataFrame, model: ConvolutionalClassifier) -> DataFrame:
-    """doc_id, score, predicted, text_language of every row and whole text; a null text scores as an empty one."""
+    """doc_id, score, predicted, text_language of every row and whole text; a null text scores as an empty one.
+
+    Equal texts score alike, so repeated rows do; an empty table gives an empty result.
+    """
     return scored(log_odds(documents, model), model)
 
 

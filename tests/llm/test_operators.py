@@ -190,6 +190,40 @@ def test_mixing(docs, empty):
     assert mixing.repeated(docs).columns == docs.columns and mixing.repeated(docs).count() == sum(r.copies for r in rows)
 
 
+def test_columns_of_any_name_come_through(spark):
+    names = "col s base threshold h mix_hash mix_times text_sha _sha quality_score quality_ok gone_id key".split()
+    frame = spark.createDataFrame([(i, _text(i % 3), "a" if i else None, *range(len(names))) for i in range(6)], "doc_id long, text string, source string, " + ", ".join(f"`{n}` int" for n in names))
+    for step in (mixing.repeated, exact_dedup.without_copies, near_dedup.one_of_each):
+        got = step(frame)
+        assert got.columns == frame.columns and {tuple(r[3:]) for r in got.collect()} == {tuple(range(len(names)))}
+    import corpus_pipeline
+
+    labels = spark.createDataFrame([(i, 1) for i in range(6)], "doc_id long, quality int")
+    model = quality.train(frame.select("doc_id", "text"), labels)
+    scored = quality.score(frame, model, names=("mine", "mine_ok"))
+    assert scored.columns == [*frame.columns, "mine", "mine_ok"] and corpus_pipeline.ORACLE_SQL is None
+
+
+def test_pipeline_stages_on_odd_rows(spark, tmp_path):
+    """Nulls in any column, an empty text, repeated rows and ids, clashing names, and an empty table."""
+    import corpus_pipeline
+
+    rows = [(i, _text(i), "en", f"s{i % 2}", 1.0) for i in range(30)] + [(40, None, None, None, None), (None, _text(2), "en", "s0", 1.0), (41, "", "en", "s1", 2.0), (3, _text(3), "en", "s1", 3.0), (3, _text(9), "en", "s1", 3.0)]
+    full = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, quality_score double")
+    spark.createDataFrame([(i, i % 2, 0) for i in range(20)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        got = stage(spark, full, str(tmp_path))
+        assert got.columns == full.columns and got.count() > 0, name
+        assert stage(spark, full.where("false"), str(tmp_path)).count() == 0, name
+    by_text = {}
+    for r in rows:
+        by_text.setdefault(_fold(r[1]), []).append(r[0])
+    kept = corpus_pipeline.drop_exact_copies(spark, full, str(tmp_path)).collect()
+    assert len(kept) == len(by_text) and all(r.doc_id == max((i for i in by_text[_fold(r.text)] if i is not None), default=None) for r in kept)
+    ids = corpus_pipeline.tokens(spark, full, str(tmp_path))
+    assert ids.count() == len(rows) and all(r.roundtrip for r in ids.collect())
+
+
 def test_secrets(spark, empty):
     key = "q7Rz81LmXw04TbVn65Ks"
     text = f"é Password: \"{'a1' * 8}\" x token=short AKIA{'B7' * 8} deadbeefdeadbeef0 id {key} and notasecretjustaverylongword {'z' * 30}"
@@ -360,6 +394,8 @@ def test_pieces_equal_the_library(docs, empty):
     assert all(r.roundtrip for r in got.collect())
     assert sorted(r.text for r in sentencepieces.decode(got, table).collect()) == sorted(r.text or "" for r in docs.collect())
     assert sentencepieces.encode(empty, table).count() == 0
+    # With a small dictionary, most ids come through the join.
+    assert sorted(map(str, ((r.doc_id, list(r.ids)) for r in sentencepieces.encode(docs, table, most=20).collect()))) == rows
 
 
 def test_viterbi_fold_equals_plain_one(spark):
