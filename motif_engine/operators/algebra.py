@@ -101,13 +101,17 @@ def _scalar(n: Name, p) -> Column:
     return F.col(f"{u}_id") if last == "id" else F.col(f"{u}_tag") if last == "tag" else F.try_element_at(F.col(f"{u}_attrs"), F.lit(last))
 
 
+def _key_or_own(key: Column, graph: Column, node: Column) -> Column:
+    return F.coalesce(key.cast("string"), F.concat(F.lit("_:"), graph.cast("string"), F.lit(":"), node.cast("string")))
+
+
 def unify_by_key(g: GraphCollection, key: str, whole: bool = True, drop_loops: bool = False, on_conflict: str = "min") -> GraphCollection:
     """Nodes with equal attribute ``key`` become one node named by the key; edges whose ends merge become one.
 
-    With ``whole`` all graphs merge into a single one. Attributes that disagree resolve to the least value, to the first non-null ("first"), or to an error.
+    A node without the attribute equals no other and keeps an id of its own, "_:graph:node". With ``whole`` all graphs merge into a single one. Attributes that disagree resolve to the least value, to the first non-null ("first"), or to an error.
     """
     graph = F.lit("all") if whole else F.col("graph_id").cast("string")
-    nodes = g.nodes.select(graph.alias("graph_id"), F.col("graph_id").alias("old"), "node_id", F.try_element_at("attrs", F.lit(key)).alias("k"), "tag", "labels", "attrs")
+    nodes = g.nodes.select(graph.alias("graph_id"), F.col("graph_id").alias("old"), "node_id", _key_or_own(F.try_element_at("attrs", F.lit(key)), F.col("graph_id"), F.col("node_id")).alias("k"), "tag", "labels", "attrs")
     flat = nodes.select("graph_id", F.col("k").alias("node_id"), "tag", "labels", F.explode_outer("attrs").alias("name", "value"))
     if on_conflict == "error":
         clash = flat.groupBy("graph_id", "node_id", "name").agg(F.count_distinct("value").alias("n")).where("n > 1").limit(1).collect()
@@ -150,9 +154,10 @@ def accumulate(m: MatchedCollection, a: str, b: str, key: str, drop_loops: bool
     Merging mapping after mapping into a growing graph gives the same whatever the order, as equal keys are an equivalence.
     """
     rows = with_attributes(m.source, m.rows, [a, b])
-    at = lambda u: F.try_element_at(F.col(f"{u}_attrs"), F.lit(key))
+    graph = F.col("graph_id") if m.source.keys else F.lit(0)
+    at = lambda u: _key_or_own(F.try_element_at(F.col(f"{u}_attrs"), F.lit(key)), graph, F.col(f"{u}_id"))
     nodes = rows.select(F.inline(F.array(*[F.struct(at(u).alias("node_id"), F.col(f"{u}_tag").alias("tag"), F.col(f"{u}_labels").alias("labels")) for u in (a, b)])))
-    nodes = nodes.groupBy("node_id").agg(F.min("tag").alias("tag"), F.min("labels").alias("labels")).select(F.lit("all").alias("graph_id"), "node_id", "tag", "labels", F.create_map(F.lit(key), "node_id").alias("attrs"))
+    nodes = nodes.groupBy("node_id").agg(F.min("tag").alias("tag"), F.min("labels").alias("labels")).select(F.lit("all").alias("graph_id"), "node_id", "tag", "labels", F.when(~F.col("node_id").startswith("_:"), F.create_map(F.lit(key), "node_id")).otherwise(no_attrs()).alias("attrs"))
     edges = rows.select(F.least(at(a), at(b)).alias("src"), F.greatest(at(a), at(b)).alias("dst"))
     if drop_loops:
         edges = edges.where("src <> dst")
@@ -184,14 +189,17 @@ def rename(g: GraphCollection, names: dict[str, str]) -> GraphCollection:
 
 
 def content(g: GraphCollection) -> DataFrame:
-    """(graph_id, content): a graph's nodes and edges written out in order; equal graphs have equal content."""
-    show = lambda c: F.array_join(F.transform(F.array_sort(F.map_entries(c)), lambda e: F.concat(e["key"], F.lit("="), F.coalesce(e["value"], F.lit("")))), ",")
-    node = F.concat_ws(":", F.col("node_id").cast("string"), F.coalesce("tag", F.lit("")), F.array_join("labels", ","), show("attrs"))
-    nodes = g.nodes.groupBy("graph_id").agg(F.array_join(F.sort_array(F.collect_list(node)), ";").alias("n"))
-    edge = F.concat_ws(":", F.col("src").cast("string"), F.col("dst").cast("string"), F.coalesce("tag", F.lit("")), show("attrs"))
-    edges = g.edges.groupBy("graph_id").agg(F.array_join(F.sort_array(F.collect_list(edge)), ";").alias("e"))
+    """(graph_id, content): a graph's nodes and edges written out in order; exactly the equal graphs have equal content.
+
+    Parts are JSON texts, whose quoting keeps any character of a name or value apart from the structure, and a null from an empty text.
+    """
+    own = F.array_sort(F.map_entries("attrs")).alias("attrs")
+    node = F.to_json(F.struct(F.col("node_id").cast("string").alias("id"), "tag", "labels", own))
+    nodes = g.nodes.groupBy("graph_id").agg(F.to_json(F.sort_array(F.collect_list(node))).alias("n"))
+    edge = F.to_json(F.struct(F.col("src").cast("string").alias("src"), F.col("dst").cast("string").alias("dst"), "tag", own))
+    edges = g.edges.groupBy("graph_id").agg(F.to_json(F.sort_array(F.collect_list(edge))).alias("e"))
     out = g.graphs.join(nodes, "graph_id", "left").join(edges, "graph_id", "left")
-    return out.select("graph_id", F.concat_ws("/", F.coalesce("n", F.lit("")), F.coalesce("e", F.lit(""))).alias("content"))
+    return out.select("graph_id", F.concat_ws("/", F.coalesce("n", F.lit("[]")), F.coalesce("e", F.lit("[]"))).alias("content"))
 
 
 def _arcs(g: GraphCollection) -> DataFrame:

@@ -122,11 +122,11 @@ def _matching_udf(ways: dict[int, int]):
     return saturates
 
 
-def joint(g: GraphCollection, p: Pattern, cand: DataFrame, levels: int | None = None, incremental: bool = True, method: str = "hall", trace: list | None = None) -> DataFrame:
+def joint(g: GraphCollection, p: Pattern, cand: DataFrame, levels: int | None = None, incremental: bool = True, method: str = "hall", trace: list | None = None, least_gain: float = 0.0) -> DataFrame:
     """Candidates after at most ``levels`` levels (None: to the fixpoint; 0: as they are).
 
     Every level reads the level before as a whole. With ``incremental`` only neighbours of what was removed are checked again.
-    ``trace`` receives (level, rechecked, removed pairs). Only counts reach the driver.
+    A level that removes at most the share ``least_gain`` of the pairs is the last. ``trace`` receives (level, rechecked, removed pairs). Only counts reach the driver.
     """
     near = g.adjacency()
     level = 0
@@ -135,12 +135,14 @@ def joint(g: GraphCollection, p: Pattern, cand: DataFrame, levels: int | None =
         level += 1
         out = checkpointed(_level(g, p, near, cand, recheck, method))
         gone = F.bit_count(F.col("mask")) - F.bit_count(F.col("new"))
-        row = out.agg(F.count_if("checked"), F.coalesce(F.sum(gone), F.lit(0))).first()
+        row = out.agg(F.count_if("checked"), F.coalesce(F.sum(gone), F.lit(0)), F.coalesce(F.sum(F.bit_count("mask")), F.lit(0))).first()
         if trace is not None:
             trace.append((level, int(row[0]), int(row[1])))
         if not row[1]:
             break
         cand = out.select(*g.keys, "v", F.col("new").alias("mask")).where("mask <> 0")
+        if row[1] <= least_gain * row[2]:
+            break
         if incremental:
             changed = out.where("mask <> new").select(*g.keys, F.col("v").alias("dst"))
             recheck = near.join(changed, [*g.keys, "dst"], "left_semi").select(*g.keys, F.col("src").alias("v")).distinct()

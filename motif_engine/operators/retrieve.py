@@ -59,12 +59,17 @@ def reach(g: GraphCollection, radius: int) -> DataFrame:
     return out
 
 
-def profiles(g: GraphCollection, radius: int = 1) -> DataFrame:
-    """(v, profile, size): how often each label occurs within ``radius`` hops, and how many nodes there are. Kept on the collection."""
+def profiles(g: GraphCollection, radius: int = 1, of: DataFrame | None = None) -> DataFrame:
+    """(v, profile, size): how often each label occurs within ``radius`` hops, and how many nodes there are.
+
+    Profiles that were stored with the graph are read. Else, at radius 1, only those of the nodes ``of`` (v) are made.
+    """
     if ("profile", radius) not in g.stored:
         if radius == 1:
             near = g.adjacency().select(*g.keys, F.col("src").alias("v"), F.col("dst").alias("w"))
             near = near.unionByName(g.nodes.select(*g.keys, F.col("node_id").alias("v"), F.col("node_id").alias("w")))
+            if of is not None:
+                near = near.join(of.select(*g.keys, "v"), [*g.keys, "v"], "left_semi")
         else:
             near = reach(g, radius)
         labels = g.nodes.select(*g.keys, F.col("node_id").alias("w"), "labels")
@@ -72,7 +77,7 @@ def profiles(g: GraphCollection, radius: int = 1) -> DataFrame:
         sizes = rows.groupBy(*g.keys, "v").agg(F.count(F.lit(1)).cast("int").alias("size"))
         counts = rows.select(*g.keys, "v", F.explode("labels").alias("label")).groupBy(*g.keys, "v", "label").agg(F.count(F.lit(1)).cast("int").alias("n"))
         maps = counts.groupBy(*g.keys, "v").agg(F.map_from_entries(F.collect_list(F.struct("label", "n"))).alias("profile"))
-        g.stored["profile", radius] = sizes.join(maps, [*g.keys, "v"], "left")
+        return sizes.join(maps, [*g.keys, "v"], "left")
     return g.stored["profile", radius]
 
 
@@ -96,7 +101,7 @@ def by_profiles(g: GraphCollection, p: Pattern, radius: int = 1, mode: str = "la
             for label, n in sorted(labels.items()):
                 test = test & (F.coalesce(F.try_element_at("profile", F.lit(label)), F.lit(0)) >= n)
         tests.append(test)
-    rows = g.nodes.withColumnRenamed("node_id", "v").join(profiles(g, radius), [*g.keys, "v"]).withColumn("node_id", F.col("v"))
+    rows = g.nodes.withColumnRenamed("node_id", "v").join(profiles(g, radius, by_attributes(g, p)), [*g.keys, "v"]).withColumn("node_id", F.col("v"))
     return rows.select(*g.keys, "v", _mask(tests).alias("mask")).where("mask <> 0")
 
 
@@ -114,7 +119,9 @@ def by_subgraphs(g: GraphCollection, p: Pattern, radius: int = 1, start: DataFra
     out = None
     for i, u in enumerate(p.nodes):
         ball = p.part(p.motif.ball(u, radius))
-        order = list(ball.nodes)
+        order = [u]  # from the anchor outwards, so that no step is a product
+        while len(order) < len(ball.nodes):
+            order.append(next(w for w in ball.nodes if w not in order and any(x in order for x in ball.motif.neighbours(w))))
         found = left_deep(g, ball, remask(start, p, ball), order, injective=True).select(*g.keys, F.col(f"{u}_id").alias("v")).distinct()
         found = found.withColumn("mask", F.lit(1 << i).cast("long"))
         out = found if out is None else out.unionByName(found)

@@ -42,21 +42,37 @@ class MatchedCollection:
         return GraphCollection(nodes, edges, rows.select(F.col("_match").alias("graph_id"), F.create_map().cast("map<string,string>").alias("attrs")), g.directed, g.single_label)
 
 
-def statistics(g: GraphCollection) -> tuple[dict, dict, int]:
-    """Label frequencies, ordered label-pair frequencies over edges, and the number of nodes; sizes of the label set squared reach the driver."""
-    if "statistics" not in g.stored:
-        labelled = g.nodes.select(*g.keys, "node_id", F.explode("labels").alias("label"))
-        freq = {r[0]: r[1] for r in labelled.groupBy("label").count().collect()}
-        a = labelled.select(*g.keys, F.col("node_id").alias("src"), F.col("label").alias("la"))
-        b = labelled.select(*g.keys, F.col("node_id").alias("dst"), F.col("label").alias("lb"))
-        pairs = g.adjacency().join(a, [*g.keys, "src"]).join(b, [*g.keys, "dst"]).groupBy("la", "lb").count().collect()
-        g.stored["statistics"] = freq, {(r[0], r[1]): r[2] for r in pairs}, g.nodes.count()
-    return g.stored["statistics"]
+def materialised(g: GraphCollection) -> GraphCollection:
+    """``g`` with its edges written once, however they are derived; later calls on the same collection reuse them."""
+    if "edges" not in g.stored:
+        g.stored["edges"] = checkpointed(g.edges)
+    return GraphCollection(g.nodes, g.stored["edges"], g.graphs, g.directed, g.single_label, g.stored)
+
+
+def statistics(g: GraphCollection, labels: set[str] | None = None) -> tuple[dict, dict, int]:
+    """Label frequencies, ordered label-pair frequencies over edges, and the number of nodes; sizes of the label set squared reach the driver.
+
+    With ``labels`` only these are counted, unless all are known already.
+    """
+    if "statistics" in g.stored:
+        return g.stored["statistics"]
+    labelled = g.nodes.select(*g.keys, "node_id", F.explode("labels").alias("label"))
+    if labels is not None:
+        labelled = labelled.where(F.col("label").isin(*labels))
+    freq = {r[0]: r[1] for r in labelled.groupBy("label").count().collect()}
+    a = labelled.select(*g.keys, F.col("node_id").alias("src"), F.col("label").alias("la"))
+    b = labelled.select(*g.keys, F.col("node_id").alias("dst"), F.col("label").alias("lb"))
+    pairs = g.adjacency().join(a, [*g.keys, "src"]).join(b, [*g.keys, "dst"]).groupBy("la", "lb").count().collect()
+    found = freq, {(r[0], r[1]): r[2] for r in pairs}, g.nodes.count() if labels is None else sum(freq.values())
+    if labels is None:
+        g.stored["statistics"] = found
+    return found
 
 
 def edge_probability(g: GraphCollection, p: Pattern, sizes: dict[str, int]):
     """P(edge between u and v): label-pair frequency over label frequencies; the overall density where a node has no required label."""
-    freq, pairs, n = statistics(g)
+    own = [p.label(u) for u in p.nodes]
+    freq, pairs, n = statistics(g, None if None in own else set(own))
     density = sum(pairs.values()) / max(1, n * n)
 
     def probability(u: str, v: str) -> float:
@@ -104,40 +120,62 @@ def restricted(g: GraphCollection, cand: DataFrame) -> GraphCollection:
     return GraphCollection(g.nodes, checkpointed(edges), g.graphs, g.directed, g.single_label, g.stored)
 
 
-def candidates(g: GraphCollection, p: Pattern, plan: str = "optimized", radius: int = 1, levels: int | str | None = "k", incremental: bool = True) -> DataFrame:
+def candidates(g: GraphCollection, p: Pattern, plan: str = "optimized", radius: int = 1, levels: int | str | None = "k", incremental: bool = True, least_gain: float = 0.0) -> DataFrame:
+    return _pruned(g, p, plan, radius, levels, incremental, least_gain)[0]
+
+
+def _pruned(g: GraphCollection, p: Pattern, plan: str, radius: int, levels: int | str | None, incremental: bool, least_gain: float) -> tuple[DataFrame, GraphCollection]:
+    """Candidates, and the graph cut down to those that retrieval left."""
     if plan == "baseline":
-        return retrieve.by_attributes(g, p)
+        return retrieve.by_attributes(g, p), g
+    g = materialised(g)
     cand = checkpointed(retrieve.by_profiles(g, p, radius))
     if plan == "profiles":
-        return cand
+        return cand, g
+    small = restricted(g, cand)
     if plan == "subgraphs":
-        return checkpointed(retrieve.by_subgraphs(restricted(g, cand), p, radius, cand))
-    return refine.joint(restricted(g, cand), p, cand, len(p.nodes) if levels == "k" else levels, incremental) if p.edges else cand
+        return checkpointed(retrieve.by_subgraphs(small, p, radius, cand)), small
+    return refine.joint(small, p, cand, len(p.nodes) if levels == "k" else levels, incremental, least_gain=least_gain) if p.edges else cand, small
+
+
+#: ``select`` ends joint reduction after a level that removes a smaller share of the candidates: a level costs a job, and the join drops the rest.
+LEAST_GAIN = 0.1
+#: Candidates by attributes, over all pattern nodes, up to which nothing more is pruned.
+FEW = 100_000
 
 
 def select(
     g: GraphCollection, p: Pattern, *, plan: str = "optimized", radius: int = 1, levels: int | str | None = "k", order: str = "greedy_cost",
-    gamma: float | str = "edge", exhaustive: bool = True, limit: int | None = None, options: MatchOptions = MatchOptions(), incremental: bool = True,
+    gamma: float | str = "edge", exhaustive: bool = True, limit: int | None = None, options: MatchOptions = MatchOptions(), incremental: bool = True, adaptive: bool = True,
 ) -> MatchedCollection:
     """All mappings of ``p`` into each graph of ``g``, or one for each graph.
 
     plan: "optimized" (profiles, joint reduction, greedy order), "baseline" (attributes, order as written), "subgraphs" (balls, greedy
-    order), or "sql" (one many-join statement). ``levels``: "k" for the number of pattern nodes, None for the fixpoint. ``limit`` stops early.
+    order), or "sql" (one many-join statement). With ``adaptive`` the optimized plan counts the candidates by attributes first, and leaves out
+    profiles, reduction and statistics where these are few: each costs a job or more, and can save no more than a short join. The
+    answers are the same; measurements of the steps switch it off. ``levels``: "k" for the number of pattern nodes, None for the fixpoint. ``limit`` stops early.
     """
     if plan == "sql":
-        rows = sqlbaseline.run(g, p)
+        rows = sqlbaseline.run(g, p)  # refuses what the statement cannot say
         used = list(p.nodes)
     else:
         if p.graph_where:
             g = on_graphs(g, p)
         order = "as_written" if plan == "baseline" else order
-        cand = candidates(g, p, plan, radius, levels, incremental)
-        sizes = retrieve.sizes(cand, p) if order != "as_written" else {}
+        whole = g if plan == "baseline" else materialised(g)
+        few = adaptive and plan == "optimized"
+        if few:
+            cand = retrieve.by_attributes(whole, p)
+            sizes = retrieve.sizes(cand, p)
+            few = sum(sizes.values()) <= FEW
+        if few:
+            g, gamma = whole, 0.5 if gamma == "edge" else gamma
+        else:
+            cand, g = _pruned(g, p, plan, radius, levels, incremental, LEAST_GAIN)
+            sizes = retrieve.sizes(cand, p) if order != "as_written" else {}
         if sizes and not min(sizes.values()):
             cand = cand.where("false")  # a pattern node without candidates: no answer
-        used = find_order(g, p, sizes, order, gamma)
-        if plan != "baseline":
-            g = restricted(g, cand)
+        used = find_order(whole, p, sizes, order, gamma)
         rows = search.left_deep(g, p, cand, used, options.injective)
     rows = search.finish(g, p, rows, options)
     if not exhaustive:
