@@ -5,7 +5,7 @@ from __future__ import annotations
 import hashlib
 import threading
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .functions import measures
@@ -14,6 +14,7 @@ from .operators.select import candidates, find_order, select, statistics
 from .plans import motifs
 from .plans.patterns import Pattern, clique
 from .sources.model import GraphCollection
+from .sources.storage import checkpointed
 
 
 def _pick(seed: int, *key: object) -> int:
@@ -60,6 +61,78 @@ def extract_queries(g: GraphCollection, k: int, n: int, seed: int = 1) -> list[P
     return out
 
 
+def clique_batch(labels: DataFrame, n: int = 1000, top: int = 40, smallest: int = 2, largest: int = 7) -> DataFrame:
+    """(q, k, pos, label): ``n`` clique queries in rows, sizes in turn, labels by a hash from the ``top`` most frequent of ``labels`` (node_id, label)."""
+    order = Window.orderBy(F.desc("count"), "label")
+    ranked = labels.groupBy("label").count().withColumn("r", F.row_number().over(order) - 1).where(F.col("r") < top)
+    ranked = ranked.withColumn("of", F.count(F.lit(1)).over(Window.partitionBy()))
+    every = labels.sparkSession.range(n).select(F.col("id").alias("q"), (smallest + F.col("id") % (largest - smallest + 1)).cast("int").alias("k"))
+    every = every.select("q", "k", F.explode(F.sequence(F.lit(1), F.col("k"))).alias("pos"))
+    drawn = F.conv(F.substring(F.md5(F.concat_ws(":", "q", "pos").cast("binary")), 1, 8), 16, 10).cast("long")
+    return every.join(F.broadcast(ranked), drawn % F.col("of") == F.col("r")).select("q", "k", "pos", "label")
+
+
+def clique_hits(g: GraphCollection, batch: DataFrame, largest: int = 7) -> DataFrame:
+    """(q, k, hits) of all queries of a batch in one plan: each step takes the partial cliques of every query one node further.
+
+    The queries are few and broadcast; edges and labels are read once a step for all of them, not once a query.
+    """
+    own = g.nodes.select(F.col("node_id").alias("v"), F.explode("labels").alias("label"))
+    pairs = checkpointed(g.pairs())
+    part = F.broadcast(batch.where("pos = 1")).join(own, "label").select("q", "k", F.array("v").alias("vs"))
+    counts = None
+    for i in range(2, largest + 1):
+        want = F.broadcast(batch.where(F.col("pos") == i).select("q", "label"))
+        grown = part.join(want, "q").join(pairs.select(F.col("src").alias("at"), F.col("dst").alias("v")), F.col("at") == F.col("vs")[0])
+        grown = grown.join(own, ["v", "label"]).where(~F.array_contains("vs", F.col("v")))
+        for j in range(1, i - 1):
+            other = pairs.select(F.col("src").alias("x"), F.col("dst").alias("y"))
+            grown = grown.join(other, (F.col("vs")[j] == F.col("x")) & (F.col("v") == F.col("y")), "left_semi")
+        part = checkpointed(grown.select("q", "k", F.concat("vs", F.array("v")).alias("vs")))
+        done = part.where(F.col("k") == i).groupBy("q").agg(F.count(F.lit(1)).alias("hits"))
+        counts = done if counts is None else counts.unionByName(done)
+    return batch.select("q", "k").distinct().join(counts, "q", "left").select("q", "k", F.coalesce("hits", F.lit(0)).cast("long").alias("hits"))
+
+
+def clique_spaces(g: GraphCollection, batch: DataFrame) -> DataFrame:
+    """(q, k, ppm): the space after profiles as millionths of the space by attributes, for all queries of a batch in one scan of profiles.
+
+    Every node of a clique is next to all others, so each has the whole query's labels in its profile.
+    """
+    need = batch.groupBy("q", "label").agg(F.count(F.lit(1)).alias("n")).groupBy("q").agg(F.collect_list(F.struct("label", "n")).alias("need"))
+    own = g.nodes.select(F.col("node_id").alias("v"), F.explode("labels").alias("label")).join(retrieve.profiles(g, 1), "v")
+    rows = F.broadcast(batch.join(need, "q")).join(own, "label")
+    fits = (F.col("size") >= F.col("k")) & F.forall("need", lambda x: F.coalesce(F.try_element_at(F.col("profile"), x["label"]), F.lit(0)) >= x["n"])
+    sizes = rows.groupBy("q", "k", "pos").agg(F.count(F.lit(1)).alias("a"), F.count_if(fits).alias("b"))
+    spaces = sizes.groupBy("q", "k").agg(F.sort_array(F.collect_list(F.struct("pos", "a", "b"))).alias("s"))
+    space = lambda c: F.aggregate("s", F.lit(1.0), lambda x, y: x * y[c].cast("double"))
+    return spaces.select("q", "k", F.floor(space("b") / space("a") * 1_000_000).cast("long").alias("ppm"))
+
+
+def reduction_batch(g: GraphCollection, queries: list[Pattern]) -> list[tuple]:
+    """(k, queries, mean ppm, least ppm): profile space over attribute space by size, all queries counted in one scan."""
+    spaces: dict[int, list[float]] = {}
+    rows = g.nodes.withColumnRenamed("node_id", "v").join(retrieve.profiles(g, 1), "v").withColumn("node_id", F.col("v"))
+    tests = []
+    for p in queries:
+        for u in p.nodes:
+            labels, size = retrieve._needs(p, u, 1)
+            own = retrieve._node_test(p, u)
+            fits = own & (F.col("size") >= size)
+            for label, n in sorted(labels.items()):
+                fits = fits & (F.coalesce(F.try_element_at("profile", F.lit(label)), F.lit(0)) >= n)
+            tests += [F.count_if(own), F.count_if(fits)]
+    row = rows.agg(*[t.alias(f"c{i}") for i, t in enumerate(tests)]).first()
+    at = 0
+    for p in queries:
+        ratio = 1.0
+        for _ in p.nodes:
+            ratio *= row[at + 1] / max(1, row[at])
+            at += 2
+        spaces.setdefault(len(p.nodes), []).append(ratio)
+    return [(k, len(r), int(sum(r) / len(r) * 1e6), int(min(r) * 1e6)) for k, r in sorted(spaces.items())]
+
+
 def hits(g: GraphCollection, p: Pattern, cap: int = 1001, **how) -> int:
     return select(g, p, limit=cap, **how).rows.count()
 
@@ -107,7 +180,7 @@ def total_times(g: GraphCollection, queries: list[Pattern], plans=("optimized",
             timer = threading.Timer(timeout_s, context.cancelJobGroup, [group])
             timer.start()
             try:
-                _, ms = measures.clocked(lambda p=p, plan=plan: measures.timed(select(g, p, plan=plan).rows))
+                _, ms = measures.clocked(lambda p=p, plan=plan: measures.timed(select(g, p, plan=plan, adaptive=False).rows))
                 out.append((len(p.nodes), plan, ms, False))
             except Exception as e:  # noqa: BLE001  a cancelled job surfaces as one of several errors
                 if "cancel" not in str(e).lower():
