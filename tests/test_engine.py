@@ -108,3 +108,56 @@ def test_set_operators_by_isomorphism_are_verified(spark):
     assert ids(algebra.difference(c, d, by="iso")) == [1, 4, 5]
     assert ids(algebra.intersect(c, d, by="iso")) == [2, 3]
     assert ids(algebra.union(c, d, by="iso")) == ["1.1", "1.2", "1.3", "1.4", "1.5"]
+
+
+def _one(spark, graph_id, nodes, edges=()):
+    """A collection of one graph from (id, tag, attributes) and (src, dst, tag, attributes)."""
+    from motif_engine.sources.model import GraphCollection
+
+    rows = spark.createDataFrame([(graph_id, i, tag, [], a) for i, tag, a in nodes], "graph_id long, node_id long, tag string, labels array<string>, attrs map<string,string>")
+    links = spark.createDataFrame([(graph_id, x, y, tag, a) for x, y, tag, a in edges], "graph_id long, src long, dst long, tag string, attrs map<string,string>")
+    return GraphCollection(rows, links, spark.createDataFrame([(graph_id, {})], "graph_id long, attrs map<string,string>"))
+
+
+def test_nodes_without_the_key_stay_apart(spark):
+    from motif_engine.operators import algebra
+
+    g = _one(spark, 1, [(1, "n", {}), (2, "n", {}), (3, "n", {"k": "x"}), (4, "n", {"k": "x"})], [(1, 3, "e", {}), (2, 4, "e", {})])
+    got = algebra.unify_by_key(g, "k")
+    assert sorted(r.node_id for r in got.nodes.collect()) == ["_:1:1", "_:1:2", "x"] and got.edges.count() == 2
+
+
+def test_content_tells_structure_from_text(spark):
+    from motif_engine.operators import algebra
+
+    graphs = [_one(spark, i, [(1, tag, a)]) for i, (tag, a) in enumerate([("n", {"a": "1,b=2"}), ("n", {"a": "1", "b": "2"}), (None, {"a": "1"}), ("", {"a": "1"})])]
+    assert len({algebra.content(g).first().content for g in graphs}) == 4
+    assert algebra.intersect(graphs[0], graphs[1]).graphs.count() == 0
+
+
+def test_sql_plan_refuses_and_quotes(spark):
+    from motif_engine.lang import parser
+    from motif_engine.operators import sqlbaseline
+    from motif_engine.operators.select import select
+    from motif_engine.plans.patterns import clique
+    from motif_engine.sources import storage
+
+    labels = spark.createDataFrame([(1, "it's"), (2, "b"), (3, "c")], "id long, label string")
+    g = storage.from_edges(spark.createDataFrame([(1, 2), (2, 3), (1, 3)], "src long, dst long"), labels)
+    big = type(g)(g.nodes.drop("graph_id"), g.edges.drop("graph_id"), None, g.directed, g.single_label)
+    p = clique(["it's", "b", "c"])
+    want = select(big, p).rows.collect()
+    assert len(want) == 1 and select(big, p, plan="sql").rows.collect() == want and sqlbaseline.run(big, p, cbo=True).collect() == want
+    with pytest.raises(ValueError):
+        select(big, parser.pattern('graph P { node x where x.size > 3; node y; edge e (x, y); }'), plan="sql")
+
+
+def test_answers_do_not_depend_on_the_steps(spark):
+    from motif_engine.operators.select import select
+    from motif_engine.plans.patterns import clique
+    from motif_engine.sources import datasets
+
+    g, p = datasets.copurchase(spark, "/root/testdata/sf0.001"), clique(["SMALL", "LARGE", "PROMO"])
+    ways = [dict(plan="baseline"), dict(), dict(adaptive=False), dict(plan="subgraphs"), dict(plan="sql")]
+    got = [sorted(map(tuple, select(g, p, **w).rows.collect())) for w in ways]
+    assert got[0] and all(x == got[0] for x in got)
