@@ -70,12 +70,14 @@ class PieceTable:
         """Cuts before a space mark that follows another character, around line ends, tabs and digits, and between Latin letters and all else, where no piece crosses these."""
         inside = {c for p in self.pieces if len(p) > 1 for c in p}
         lone = "".join(c for c in "\n\t\r0123456789" if c not in inside)
+        letter = re.compile(f"[{LETTERS}]")
+        # Single Latin-1 characters are one table lookup for the pattern, ranges are a chain of tests.
+        letters = "".join(c for c in map(chr, range(256)) if letter.match(c)) + "Ā-ɏ"
         if any(MARK in p.lstrip(MARK) for p in self.pieces):
             return r"(?s).+"
         cuts = f"{MARK}*[^{MARK}{lone}]+|"
-        letter = re.compile(f"[{LETTERS}]")
         if all(len({bool(letter.match(c)) for c in p.replace(MARK, "")}) < 2 for p in self.pieces):
-            cuts = f"{MARK}*[{LETTERS}]+|{MARK}*[^{LETTERS}{MARK}{lone}]+|"
+            cuts = f"{MARK}*[{letters}]+|{MARK}*[^{letters}{MARK}{lone}]+|"
         return f"{cuts}{MARK}+" + (f"|[{lone}]" if lone else "")
 
     def out_of_order(self) -> list[int]:
@@ -154,22 +156,23 @@ def unit_counts(documents: DataFrame, table: PieceTable) -> DataFrame:
 
 
 def lattice(units: DataFrame, table: PieceTable, parts: int | None = None) -> DataFrame:
-    """(unit, edges): for each unit the array of (from, to, id, score) of its substrings that are pieces, best score first, then leftmost.
+    """(unit, its other columns, edges): for each unit the array of (from, to, id, score) of its substrings that are pieces, best score first, then leftmost.
 
     The piece table is a few ten thousand rows, whatever the corpus, and is broadcast. Units are dealt out before
     their substrings are exploded, so that grouping moves nothing.
     """
     spark = units.sparkSession
     pieces = spark.createDataFrame([(p, i, s) for p, (i, s) in table.pieces.items()], "piece string, id int, score double")
-    own = units.select("unit").repartition(parts, "unit") if parts else units.select("unit").repartition("unit")
+    keys = units.columns
+    own = units.repartition(parts, "unit") if parts else units.repartition("unit")
     n = F.length("unit")
-    cut = own.select("unit", F.explode_outer(F.sequence(F.lit(0), n - 1)).alias("from"))
-    cut = cut.select("unit", "from", F.explode_outer(F.sequence(F.lit(1), F.least(F.lit(table.longest), n - F.col("from")))).alias("size"))
-    cut = cut.select("unit", "from", "size", F.substring(F.col("unit"), F.col("from") + 1, F.col("size")).alias("piece"))
+    cut = own.select(*keys, F.explode_outer(F.sequence(F.lit(0), n - 1)).alias("from"))
+    cut = cut.select(*keys, "from", F.explode_outer(F.sequence(F.lit(1), F.least(F.lit(table.longest), n - F.col("from")))).alias("size"))
+    cut = cut.select(*keys, "from", "size", F.substring(F.col("unit"), F.col("from") + 1, F.col("size")).alias("piece"))
     # Every position has a row, a piece or none, so that a unit without pieces is there too.
     edge = F.when(F.col("id").isNotNull(), F.struct((-F.col("score")).alias("cost"), "from", (F.col("from") + F.col("size")).alias("to"), "id"))
     hits = cut.join(F.broadcast(pieces), "piece", "left").where("id is not null or size = 1")
-    return hits.groupBy("unit").agg(F.sort_array(F.collect_list(edge)).alias("edges"))
+    return hits.groupBy(*keys).agg(F.sort_array(F.collect_list(edge)).alias("edges"))
 
 
 def _ids_between(bounds: Column, table: PieceTable) -> Column:
@@ -238,17 +241,19 @@ def fold_viterbi(table: PieceTable) -> Column:
 
 
 def encode_units(units: DataFrame, table: PieceTable, longest: int = LONGEST, parts: int | None = None) -> DataFrame:
-    """(unit, ids) of different non-empty units."""
+    """``units`` (unit and what else it has) with their ids; the units are different and not empty."""
+    keys = units.columns
     if table.kind == "unigram":
-        return lattice(units, table, parts).select("unit", fold_viterbi(table).alias("ids"))
+        return lattice(units, table, parts).select(*keys, fold_viterbi(table).alias("ids"))
     short, rest = units.where(F.length("unit") <= longest), units.where(F.length("unit") > longest)
 
     def run(batches):
         for batch in batches:
-            ids = [list(table.encode_unit(u.as_py())) for u in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.list_(pa.int32()))], names=["unit", "ids"])
+            ids = [list(table.encode_unit(u.as_py())) for u in batch.column("unit")]
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(ids, pa.list_(pa.int32()))], names=[*keys, "ids"])
 
-    return lattice(short, table, parts).select("unit", fold_merges(table).alias("ids")).union(rest.select("unit").mapInArrow(run, "unit string, ids array<int>"))
+    schema = ", ".join(f"{c} {units.schema[c].dataType.simpleString()}" for c in keys)
+    return lattice(short, table, parts).select(*keys, fold_merges(table).alias("ids")).union(rest.mapInArrow(run, f"{schema}, ids array<int>"))
 
 
 def _place(unit: Column, buckets: Column | int) -> Column:
@@ -300,7 +305,7 @@ def encode(documents: DataFrame, table: PieceTable, most: int = DICTIONARY) -> D
     """
     counts = Stored(unit_counts(documents, table), "piece-counts")
     parts = 8 + counts.df.count() // PART
-    encoded = Stored(counts.df.join(encode_units(counts.df, table, parts=parts), "unit").select("unit", "n", "ids"), "piece-units")
+    encoded = Stored(encode_units(counts.df, table, parts=parts), "piece-units")
     counts.drop()
     often = _frequent(encoded.df, most)
     known = dictionary(encoded.df.where(often).select("unit", "ids"), encoded.df.where(often).count())
