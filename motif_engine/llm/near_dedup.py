@@ -346,8 +346,10 @@ class _Linker:
         A shared element adds at most the smaller of its shares of both sides' weight to the similarity. So alike sets share
         ``similarity`` of the weight of either, and the first element that they share, in any order common to all, stands
         before the last ``similarity`` of the weight of both. What stands before it on either side is not shared: with the shares
-        p and q of that, the similarity is at most 1 / (1 + p / (1 - p) + q / (1 - q)). Frequent elements come last. Of a prefix
-        element's members, those outside its largest component are held against all members of other components.
+        p and q of that, the similarity is at most 1 / (1 + p / (1 - p) + q / (1 - q)). Nor can more elements be shared than
+        either side has from there on, and each of the others weighs at least 1, which raises p and q. Frequent elements come
+        last. A row that cannot be alike to any of its element's, by the extremes of these, meets none. Of the
+        others, those outside the element's largest component are held against all members of other components, each pair from one side.
         """
         nodes = self.kept(nodes, "near-left")
         if not (n := nodes.count()):
@@ -355,12 +357,15 @@ class _Linker:
         self.read(nodes.select("node"), n)
         sets = self.sets.join(nodes, "node").select("node", "label", "shingles", "weights")
         rows = self.kept(_prefixes(sets, self.similarity, _frequent(sets)), "near-prefixes")
-        of = rows.groupBy("element", "label").agg(F.count(F.lit(1)).alias("n"))
-        large = of.groupBy("element").agg(F.max_by("label", F.struct("n", "label")).alias("most"), F.count(F.lit(1)).alias("labels")).where("labels > 1").select("element", "most")
-        shared = self.kept(rows.join(large, "element"), "near-shared")
-        x = shared.where("label <> most").select("element", F.col("node").alias("x"), F.col("label").alias("lx"), F.col("odds").alias("ox"))
-        y = shared.select("element", F.col("node").alias("y"), F.col("label").alias("ly"), F.col("odds").alias("oy"))
-        pairs = x.join(y, "element").where("lx <> ly").where(F.col("ox") + F.col("oy") <= 1 / self.similarity - 1 + 1e-5)
+        extremes = F.min("before").alias("before"), F.max("weight").alias("weight"), F.min("size").alias("size"), F.max("rest").alias("rest")
+        of = rows.groupBy("element", "label").agg(F.count(F.lit(1)).alias("n"), *extremes)
+        large = of.groupBy("element").agg(F.max_by("label", F.struct("n", "label")).alias("most"), F.count(F.lit(1)).alias("labels"), *extremes).where("labels > 1")
+        large = large.select("element", "most", F.struct("before", "weight", "size", "rest").alias("best"))
+        shared = rows.select("element", "node", "label", F.struct("before", "weight", "size", "rest").alias("at")).join(large, "element")
+        shared = self.kept(shared.where(_may_be_alike(F.col("at"), F.col("best"), self.similarity)).drop("best"), "near-shared")
+        x = shared.where("label <> most").select("element", F.col("node").alias("x"), F.col("label").alias("lx"), F.col("at").alias("atx"))
+        y = shared.select("element", F.col("node").alias("y"), F.col("label").alias("ly"), F.col("at").alias("aty"), (F.col("label") == F.col("most")).alias("inner"))
+        pairs = x.join(y, "element").where("lx <> ly and (inner or x < y)").where(_may_be_alike(F.col("atx"), F.col("aty"), self.similarity))
         x_first = F.col("x") < F.col("y")
         self.verify(pairs.select(
             F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"),
@@ -382,13 +387,17 @@ def _frequent(sets: DataFrame) -> dict[int, int]:
 
 
 def _prefixes(sets: DataFrame, similarity: float, frequent: dict[int, int]) -> DataFrame:
-    """(node, label, element, odds): the elements of each set before its last ``similarity`` of weight, rare ones first; odds of the weight before each against the rest."""
+    """(node, label, element, before, weight, size, rest): the elements of each set before its last ``similarity`` of weight, rare ones first.
+
+    ``before`` is the weight before the element, ``weight`` that of the set, ``size`` its elements, ``rest`` those from this one on.
+    """
     known = np.array(sorted(frequent), np.int64)
     often = np.array([frequent[x] for x in known.tolist()], np.int64)
+    names = ["node", "label", "element", "before", "weight", "size", "rest"]
 
     def run(batches):
         for batch in batches:
-            nodes, labels, elements, odds = [], [], [], []
+            columns = [[] for _ in names]
             for node, label, e, w in zip(*(c.to_pylist() for c in batch.columns)):
                 e, w = np.frombuffer(e, "<i8"), np.frombuffer(w, "<f4").astype(np.float64)
                 n = np.zeros(len(e), np.int64)
@@ -397,18 +406,21 @@ def _prefixes(sets: DataFrame, similarity: float, frequent: dict[int, int]) -> D
                     n = np.where(known[at] == e, often[at], 0)
                 order = np.lexsort((e, n))
                 e, w = e[order], w[order]
-                before = (np.cumsum(w) - w) / w.sum()
-                first = before <= 1 - similarity + 1e-6
-                e = e[first]
-                odds.append((before / (1 - before))[first])
-                nodes.append(np.full(len(e), node))
-                labels.append(np.full(len(e), label))
-                elements.append(e)
-            if nodes:
-                ids = [pa.array(np.concatenate(x).astype(np.int64)) for x in (nodes, labels, elements)]
-                yield pa.RecordBatch.from_arrays([*ids, pa.array(np.concatenate(odds))], names=["node", "label", "element", "odds"])
-
-    return sets.mapInArrow(run, "node long, label long, element long, odds double")
+                before, weight = np.cumsum(w) - w, w.sum()
+                k = int((before / weight <= 1 - similarity + 1e-6).sum())
+                for column, x in zip(columns, (np.full(k, node), np.full(k, label), e[:k], before[:k], np.full(k, weight), np.full(k, len(e)), len(e) - np.arange(k))):
+                    column.append(x)
+            if columns[0]:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c).astype(np.float64 if c is columns[3] or c is columns[4] else np.int64)) for c in columns], names=names)
+
+    return sets.mapInArrow(run, "node long, label long, element long, before double, weight double, size long, rest long")
+
+
+def _may_be_alike(x: Column, y: Column, similarity: float) -> Column:
+    """Whether sets whose first shared element stands at ``x`` and ``y`` (before, weight, size, rest) can reach ``similarity``."""
+    shared = F.least(x["rest"], y["rest"])
+    p, q = (F.greatest(s["before"], (s["size"] - shared).cast("double")) for s in (x, y))
+    return p / (x["weight"] - p) + q / (y["weight"] - q) <= 1 / similarity - 1 + 1e-5
 
 
 def _between(few: DataFrame) -> DataFrame:
