@@ -25,7 +25,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Stored, broadcast_if_small, mix64, slices, store
+from .common import Stored, broadcast_if_small, mix64, release, shuffled, slices, store
 
 SHINGLE, SIMILARITY = 5, 0.8
 BANDS, ROWS = 40, 6
@@ -257,7 +257,7 @@ class _Linker:
         """Stored rows (key, node, label, n) of the buckets that span several components."""
         placed = members.join(self.labels, "node")
         split = placed.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("label").alias("l"), F.max("label").alias("m")).where("l < m").select("key", "n")
-        return self.kept(placed.join(split, "key").select("key", "node", "label", "n"), "near-divided")
+        return shuffled(self.kept(placed.join(split, "key").select("key", "node", "label", "n"), "near-divided"), MOST_SENT)
 
     def read(self, wanted: DataFrame, most: int) -> None:
         """Adds the shingles of the nodes ``wanted``, ``most`` at most, to ``sets``."""
@@ -356,13 +356,13 @@ class _Linker:
             return
         self.read(nodes.select("node"), n)
         sets = self.sets.join(nodes, "node").select("node", "label", "shingles", "weights")
-        rows = self.kept(_prefixes(sets, self.similarity, _frequent(sets)), "near-prefixes")
+        rows = shuffled(self.kept(_prefixes(sets, self.similarity, _frequent(sets)), "near-prefixes"), MOST_SENT)
         extremes = F.min("before").alias("before"), F.max("weight").alias("weight"), F.min("size").alias("size"), F.max("rest").alias("rest")
         of = rows.groupBy("element", "label").agg(F.count(F.lit(1)).alias("n"), *extremes)
         large = of.groupBy("element").agg(F.max_by("label", F.struct("n", "label")).alias("most"), F.count(F.lit(1)).alias("labels"), *extremes).where("labels > 1")
         large = large.select("element", "most", F.struct("before", "weight", "size", "rest").alias("best"))
         shared = rows.select("element", "node", "label", F.struct("before", "weight", "size", "rest").alias("at")).join(large, "element")
-        shared = self.kept(shared.where(_may_be_alike(F.col("at"), F.col("best"), self.similarity)).drop("best"), "near-shared")
+        shared = shuffled(self.kept(shared.where(_may_be_alike(F.col("at"), F.col("best"), self.similarity)).drop("best"), "near-shared"), MOST_SENT)
         x = shared.where("label <> most").select("element", F.col("node").alias("x"), F.col("label").alias("lx"), F.col("at").alias("atx"))
         y = shared.select("element", F.col("node").alias("y"), F.col("label").alias("ly"), F.col("at").alias("aty"), (F.col("label") == F.col("most")).alias("inner"))
         pairs = x.join(y, "element").where("lx <> ly and (inner or x < y)").where(_may_be_alike(F.col("atx"), F.col("aty"), self.similarity))
@@ -432,7 +432,7 @@ def _between(few: DataFrame) -> DataFrame:
 def _salted(many: DataFrame, few: DataFrame, key: str, spread: Column, salts: int = 16) -> DataFrame:
     """``many`` left-joined to ``few`` (one row a key) with a hot key's rows spread over ``salts`` parts."""
     few = few.withColumn("_salt", F.explode(F.array(*[F.lit(i) for i in range(salts)])))
-    return many.withColumn("_salt", F.pmod(F.xxhash64(spread), F.lit(salts)).cast("int")).join(few, [key, "_salt"], "left").drop("_salt")
+    return many.withColumn("_salt", F.pmod(F.xxhash64(spread), F.lit(salts)).cast("int")).join(shuffled(few), [key, "_salt"], "left").drop("_salt")
 
 
 def near_duplicates(documents: DataFrame, similarity: float = SIMILARITY, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
@@ -456,10 +456,12 @@ def near_duplicates(documents: DataFrame, similarity: float = SIMILARITY, bands:
     reps = kept(reps.select("text_key", F.col("m.row").alias("node"), F.col("m.bands").alias("bands"), F.col("m.low").alias("low"), F.col("m.digest").alias("digest"), "n_rows", "least"), "near-reps")
     keyed = reps.select("node", F.explode("bands").alias("key"))
     shared = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
-    members = kept(keyed.join(shared, "key").select("key", "node"), "near-buckets")
+    members = shuffled(kept(shuffled(keyed).join(shared, "key").select("key", "node"), "near-buckets"), MOST_SENT)
     linker = _Linker(kept, known, reps, members, similarity, bands * rows)
     linker.first(members)
+    release(documents.sparkSession)
     linker.rest(members)
+    release(documents.sparkSession)
     # What a class is: summed over its texts, looked up by texts that share a class or have several rows.
     of_node = reps.select("text_key", "node", "n_rows", "least").join(linker.labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
     of_node = kept(of_node, "near-nodes")
